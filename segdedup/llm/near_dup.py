@@ -16,6 +16,8 @@ from segdedup.llm.common import Powers, checkpointed, connected_components, mix,
 _SHINGLE = Powers(0xE7037ED1A0B428DB)
 #: Text bytes whose sets a task holds at once.
 GATHER_BYTES = 8 << 20
+#: Pairs up to which the ids of a round's documents (16 bytes a pair) are sent to all tasks.
+MOST_BROADCAST = 500_000
 
 
 @dataclass(frozen=True)
@@ -36,7 +38,7 @@ class JoinSpec:
     coordinates: int = 64
     trees: int = 10
     leaf: int = 256
-    depth: int = 6
+    depth: int = 4
     slack: float = 4.3
     seed: int = 7
 
@@ -137,45 +139,88 @@ def leaves(classes: DataFrame, spec: JoinSpec) -> DataFrame:
             done = done.unionByName(large.select(F.xxhash64("node", block).alias("leaf"), "doc"))
             break
         # the path chooses the coordinates, the same ones for all documents of a node
-        asked = F.array(F.lit(0), F.lit(1))
         share = int(1000 * (100 / spec.percent - 1))
-        branch = large.withColumn("turn", F.explode(asked)).where((F.col("turn") == 0) | (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share))
+        more = (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share).cast("int")
+        branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
         place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
         nodes = branch.join(classes.select("doc", "tokens"), "doc").select("doc", F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
     return done.join(classes.select("doc", "sketch"), "doc")
 
 
+def _near_in_groups(starts: np.ndarray, sketch: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row pairs (a < b) within groups of consecutive rows with enough equal bytes, and their number."""
+    ends = np.append(starts[1:], len(sketch))
+    sizes = ends - starts
+    found = [np.zeros((3, 0), np.int64)]
+
+    def judge(a: np.ndarray, b: np.ndarray) -> None:
+        for i in range(0, len(a), 1 << 16):
+            x, y = a[i : i + (1 << 16)], b[i : i + (1 << 16)]
+            equal = (sketch[x] == sketch[y]).sum(axis=1)
+            near = equal >= least
+            found.append(np.stack([x[near], y[near], equal[near]]))
+
+    for m in np.unique(sizes[sizes > 1]):
+        own = starts[sizes == m]
+        if m <= 64:
+            b, a = np.tril_indices(m, -1)
+            judge((own[:, None] + a).ravel(), (own[:, None] + b).ravel())
+        else:
+            for start in own:
+                for b in range(1, m):
+                    judge(np.arange(start, start + b), np.full(b, start + b))
+    return tuple(np.concatenate(found, axis=1))
+
+
 def candidate_pairs(members: DataFrame, spec: JoinSpec, low: int, high: int) -> DataFrame:
-    """(leaf, a, b), a < b, from (leaf, doc, sketch, component).
+    """(leaf, a, b, equal), a < b, from (leaf, doc, sketch, component).
 
     In a leaf a document's earlier ones with enough equal tokens are ranked by their number;
     ranks from ``low`` to ``high`` are given unless already in one component. A row with null
-    a and b says that the leaf has pairs of higher rank in different components.
+    a and b says that the leaf has pairs of higher rank in different components. A leaf holds
+    at most ``spec.leaf`` documents or about so many, so a task holds few rows at a time.
     """
 
-    def run(part: pa.Table) -> pa.Table:
-        doc, component = (np.array(part[c].to_numpy()) for c in ("doc", "component"))
-        doc, first = np.unique(doc, return_index=True)
-        component = component[first]
-        sketch = np.frombuffer(b"".join(part["sketch"].take(pa.array(first)).to_pylist()), np.uint8).reshape(len(doc), -1)
-        a_out, b_out, more = [], [], False
-        for b in range(1, len(doc)):
-            equal = (sketch[:b] == sketch[b]).sum(axis=1)
-            near = np.flatnonzero(equal >= spec.least_equal)
-            if len(near) <= low:
-                continue
-            near = near[np.argsort(-equal[near], kind="stable")]
-            apart = component[near] != component[b]
-            more |= bool(apart[high:].any())
-            now = near[low:high][apart[low:high]]
-            a_out += doc[now].tolist()
-            b_out += [int(doc[b])] * len(now)
-        leaf = part["leaf"][0].as_py()
-        n = len(a_out)
-        rows = ([leaf] * (n + more), a_out + [None] * more, b_out + [None] * more)
-        return pa.table([pa.array(c, pa.int64()) for c in rows], names=["leaf", "a", "b"])
+    def judged(leaf: np.ndarray, doc: np.ndarray, component: np.ndarray, sketch: np.ndarray) -> pa.RecordBatch:
+        new = np.append(True, (leaf[1:] != leaf[:-1]) | (doc[1:] != doc[:-1]))
+        leaf, doc, component, sketch = leaf[new], doc[new], component[new], sketch[new]
+        starts = np.flatnonzero(np.append(True, leaf[1:] != leaf[:-1]))
+        a, b, equal = _near_in_groups(starts, sketch, spec.least_equal)
+        order = np.lexsort((a, -equal, b))
+        a, b, equal = a[order], b[order], equal[order]
+        first = np.flatnonzero(np.append(True, b[1:] != b[:-1])) if len(b) else b
+        rank = np.arange(len(b)) - np.repeat(first, np.diff(np.append(first, len(b))))
+        apart = component[a] != component[b]
+        now, later = apart & (rank >= low) & (rank < high), np.unique(leaf[b[apart & (rank >= high)]])
+        none = pa.nulls(len(later), pa.int64())
+        columns = [leaf[b[now]], doc[a[now]], doc[b[now]], equal[now]]
+        ends = [pa.array(later), none, none, none]
+        return pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array(c.astype(np.int64)), e]) for c, e in zip(columns, ends)], names=["leaf", "a", "b", "equal"])
 
-    return members.groupBy("leaf").applyInArrow(run, "leaf long, a long, b long")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            leaf = batch.column("leaf").to_numpy()
+            cut = int(np.flatnonzero(leaf == leaf[-1])[0])
+            held.append(batch.slice(0, cut))
+            if cut:
+                yield from one(held)
+                held = []
+            held.append(batch.slice(cut))
+        yield from one(held)
+
+    def one(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [p for p in parts if p.num_rows]
+        if parts:
+            whole = pa.Table.from_batches(parts)
+            leaf, doc, component = (whole[c].to_numpy() for c in ("leaf", "doc", "component"))
+            sketch = np.frombuffer(b"".join(whole["sketch"].to_pylist()), np.uint8).reshape(len(leaf), -1)
+            yield judged(leaf, doc, component, sketch)
+
+    ordered = members.select("leaf", "doc", "component", "sketch").repartition("leaf").sortWithinPartitions("leaf", "doc")
+    return ordered.mapInArrow(run, "leaf long, a long, b long, equal long")
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, spec: JoinSpec) -> DataFrame:
@@ -230,9 +275,10 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     1. Documents of equal sets form a class, represented by its smallest id, and count once.
     2. Classes meet in the leaves of the trees (``leaves``); all pairs of a leaf are compared
        by their sketches, and those near enough are confirmed on full sets (``confirmed``).
-    3. Pairs already joined by other links need no confirming: each round confirms a document's
-       next best partners and joins components, until no leaf has a pair between two of them.
-       So a group of copies costs about a pair per copy, and no candidate is given up.
+    3. First each document is confirmed with its best partner only. Pairs already joined by
+       other links need no confirming: further rounds go through the partners by falling rank
+       and confirm those in another component, until every candidate is confirmed, refused or
+       joined. So a group of copies costs about a pair per copy, and none is given up.
 
     component_id is the smallest doc_id reachable by links; kept: it is the document itself.
 
@@ -250,27 +296,33 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     classes = checkpointed(full.groupBy("set_id").agg(F.min("doc_id").alias("doc"), F.min_by(F.struct("tag", "tokens", "sketch"), "doc_id").alias("r")).select("set_id", "doc", "r.*"))
     members = checkpointed(leaves(classes.drop("set_id"), spec))
 
-    low, high = 0, 1
-    found = checkpointed(candidate_pairs(members.withColumn("component", F.col("doc")), spec, low, high))
-    open_leaves = found.where("a is null").select("leaf").distinct()
-    rest = members.join(open_leaves, "leaf", "left_semi")
-    asked = found.where("a is not null").select(F.explode(F.array("a", "b")).alias("doc")).union(rest.select("doc")).distinct()
+    # first each document's best partner of all leaves
+    first = checkpointed(candidate_pairs(members.withColumn("component", F.col("doc")), spec, 0, 1).where("a is not null"))
+    members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"))
+    asked = members.select("doc").distinct()
     wanted = classes.join(asked, "doc", "left_semi").select("doc", F.col("tag").alias("own"))
     packed = _squeezed(docs)
     texts = packed.join(wanted.hint("shuffle_hash"), (packed["doc_id"] == wanted["doc"]) & (packed["tag"] == wanted["own"])).select("doc", "packed")
     texts = checkpointed(texts.dropDuplicates(["doc"]) if n != distinct else texts)
-    links = components = None
+    pairs = first.groupBy("b").agg(F.max_by("a", F.struct("equal", -F.col("a"))).alias("a"))
+    links = checkpointed(confirmed(pairs, texts, spec))
+    components = connected_components(links)
+    low, high, rest = 0, 2, members
     while True:
+        labelled = rest.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
+        found = checkpointed(candidate_pairs(labelled, spec, low, high))
         pairs = found.where("a is not null").select("a", "b").distinct()
-        new = confirmed(pairs, texts, spec)
-        links = checkpointed(new if links is None else links.unionByName(new))
-        components = connected_components(links)
+        asked = pairs.count()
+        if asked:
+            # only the texts asked for move
+            few = pairs.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
+            few = F.broadcast(few) if asked <= MOST_BROADCAST else few
+            links = checkpointed(links.unionByName(confirmed(pairs, texts.join(few, "doc", "left_semi"), spec)))
+            components = connected_components(links)
         if high >= spec.leaf or found.where("a is null").isEmpty():
             break
-        rest = checkpointed(members.join(found.where("a is null").select("leaf").distinct(), "leaf", "left_semi"))
+        rest = checkpointed(rest.join(found.where("a is null").select("leaf").distinct(), "leaf", "left_semi"))
         low, high = high, min(4 * high, spec.leaf)
-        labelled = rest.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-        found = checkpointed(candidate_pairs(labelled, spec, low, high))
     classed = classes.select("set_id", "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left")
     classed = classed.select("set_id", F.coalesce("component", "doc").alias("component_id"))
     # a hot class has many rows on the left, one on the right: AQE splits it

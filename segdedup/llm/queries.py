@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from segdedup.llm import near_dup, packing, quality, secrets, substring_dedup, topk, url_filters
+from segdedup.llm import decontaminate, line_dedup, near_dup, packing, pii, quality, secrets, substring_dedup, topk, url_filters
 from segdedup.llm.common import checkpointed, table
 
 
@@ -40,12 +40,27 @@ def near_duplicate_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents"), near_dup.JoinSpec(shingle=3, percent=85))
 
 
+def surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.replace_entities(table(spark, sf_dir, "documents"), key="a key of the caller").select("doc_id", "text", "n_entities")
+
+
+def lines_removed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.without_shared_lines(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_lines", "n_lines_removed")
+
+
+def leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).select("doc_id", "item_id", "start", "length", "similarity")
+
+
 QUERIES = {
     "op1_top_k_search": top_k_search,
     "op2_quality_scores": quality_scores,
     "op3_packed_sequences": packed_sequences,
     "op4_secret_scan": secret_scan,
+    "op5_surrogates": surrogates,
     "op6_repeats_removed": repeats_removed,
     "op7_url_verdicts": url_verdicts,
     "op8_near_duplicate_groups": near_duplicate_groups,
+    "op9_lines_removed": lines_removed,
+    "op10_leaks": leaks,
 }
