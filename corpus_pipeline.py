@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from segdedup.llm import near_dup, packing, quality
-from segdedup.llm.common import table
+from segdedup.llm import decontaminate, line_dedup, near_dup, packing, quality
+from segdedup.llm.common import checkpointed, table
 
 
 def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -13,24 +14,45 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return quality.keep_good(docs, quality.fit_quality(docs, table(spark, sf_dir, "labels")))
 
 
+def shared_lines_removed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Lines that many sources share go from the texts; n_chars follows a changed text."""
+    columns = docs.columns
+    clean = line_dedup.without_shared_lines(docs)
+    return clean.withColumn("n_chars", F.when(F.col("n_lines_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast("long")).select(columns)
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays."""
     return near_dup.one_of_each(docs)
 
 
+def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that leak a benchmark item go."""
+    return decontaminate.without_leaks(docs, table(spark, sf_dir, "benchmark"))
+
+
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of token sequences at the sources' shares."""
     return packing.pack(docs)
 
 
-STAGES = [("quality", quality_filter), ("near_dup", near_duplicates), ("packing", packed)]
+STAGES = [
+    ("quality", quality_filter),
+    ("line_dedup", shared_lines_removed),
+    ("near_dup", near_duplicates),
+    ("decontamination", decontaminated),
+    ("packing", packed),
+]
 
 #: SQL cannot express the stages; tests hold them against plain versions.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages in order; what one keeps is stored before the next reads it."""
     docs = table(spark, sf_dir, "documents")
-    for _, stage in STAGES:
+    for name, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
+        if name != STAGES[-1][0]:
+            docs = checkpointed(docs)
     return docs
