@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 #: A word is a run of anything but these (fixed value of the contracts).
 WORD = r"[^\x20\x09-\x0D]+"
+#: A runtime setting of Spark 4.1, read when a frame is made.
+_TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Text bytes that one vectorised step works on; longer texts are cut at white space.
 STEP_BYTES = 1 << 20
 
@@ -22,13 +24,21 @@ def checkpointed(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
 
     The folder named by ``spark.checkpoint.dir`` is used; only where the session
-    names none (local tests) is a temporary one set.
+    names none (local tests) is a temporary one set. Once the rows are there, the shuffle
+    files that led to them are removed, instead of when the driver happens to collect garbage:
+    an operator with many steps then holds the files of one step.
     """
+    conf = df.sparkSession.conf
     context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
         shared = context.getConf().get("spark.checkpoint.dir")
         context.setCheckpointDir(shared or tempfile.mkdtemp(prefix="segdedup-checkpoints-"))
-    return df.checkpoint(eager=True)
+    before = conf.get(_TIDY, "false")
+    conf.set(_TIDY, "true")
+    try:
+        return df.select("*").checkpoint(eager=True)
+    finally:
+        conf.set(_TIDY, before)
 
 
 def shuffle_width(spark: SparkSession) -> int:
