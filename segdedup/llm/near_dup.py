@@ -15,7 +15,7 @@ from segdedup.llm.common import Powers, checkpointed, connected_components, mix,
 
 _SHINGLE = Powers(0xE7037ED1A0B428DB)
 #: Text bytes whose sets a task holds at once.
-GATHER_BYTES = 8 << 20
+GATHER_BYTES = 3 << 20
 #: Pairs up to which the ids of a round's documents (16 bytes a pair) are sent to all tasks.
 MOST_BROADCAST = 500_000
 
@@ -72,7 +72,7 @@ def _groups(rows: Iterator[tuple]) -> Iterator[list[tuple]]:
     for row in rows:
         held.append(row)
         total += len(row[1])
-        if total >= GATHER_BYTES or len(held) >= 4096:
+        if total >= GATHER_BYTES or len(held) >= 1024:
             yield held
             held, total = [], 0
     if held:
