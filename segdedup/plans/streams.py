@@ -21,7 +21,7 @@ def _replay(spark, df, name, files=3, by="seg_id"):
 
 def _events(spark, d):
     """The events as a stream of one file: all in one batch, so nothing comes late."""
-    rows = load(spark, d, "events")
+    rows = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     folder = s.shared_folder(spark, "events")
     rows.coalesce(1).write.parquet(folder)
     return spark.readStream.schema(rows.schema).parquet(folder)

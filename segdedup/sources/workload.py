@@ -98,7 +98,7 @@ def server(spark: SparkSession, sf_dir: str, days: int = 14) -> DataFrame:
     """
     orders = load(spark, sf_dir, "orders")
     row = F.concat_ws("|", F.col("o_orderkey"), F.col("o_custkey"), F.col("o_orderstatus"), F.col("o_totalprice").cast("decimal(15,2)").cast("string"), F.date_format("o_orderdate", "yyyy-MM-dd"), F.col("o_orderpriority"))
-    marked = orders.select("o_orderkey", row.alias("row"), F.unix_micros("o_orderdate").alias("at"))
+    marked = orders.select("o_orderkey", row.alias("row"), F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("at"))
     low, high = marked.agg(F.percentile_approx("at", 0.9), F.max("at")).first()
     born = F.greatest(F.lit(0), F.ceil((F.col("at") - F.lit(low)) / F.lit(max(1, (high or 0) - (low or 0)) / days))).cast("int")
     day = F.explode(F.sequence(F.lit(0), F.lit(days)))
@@ -154,7 +154,7 @@ def prefix_shift(spark: SparkSession, sf_dir: str, prefix: int, source: str = "s
 def arrivals(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events as files, each hour a stream."""
     events = load(spark, sf_dir, "events")
-    hour = F.floor(F.unix_micros("ts") / F.lit(3_600_000_000)).cast("long")
+    hour = F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(3_600_000_000)).cast("long")
     low = events.agg(F.min(hour)).first()[0] or 0
     text = F.concat(F.concat_ws("|", F.col("user_id"), F.col("event_type"), F.col("props")), F.lit("\n"))
     return events.select((hour - low).cast("int").alias("stream_seq"), F.lit("events").alias("machine"), F.lit(0).alias("day"), F.lit("incr").alias("kind"), F.col("event_id").alias("file_no"), F.encode(text, "UTF-8").alias("payload"))
