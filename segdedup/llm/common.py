@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: A runtime setting of Spark 4.1, read when a frame is made.
 _TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Narrow rows (up to some hundred bytes) of one file of a checkpoint.
+ROWS_PER_FILE = 200_000
 #: Text bytes that one vectorised step works on; longer texts are cut at white space.
 STEP_BYTES = 1 << 20
 
@@ -20,9 +22,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
+def checkpointed(df: DataFrame, rows: int | None = None) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
 
+    ``rows``: about how many there are at most, where that is known; then they are written to
+    as many files as ROWS_PER_FILE asks for and not to one per shuffle partition.
+
     The folder named by ``spark.checkpoint.dir`` is used; only where the session
     names none (local tests) is a temporary one set. Once the rows are there, the shuffle
     files that led to them are removed, instead of when the driver happens to collect garbage:
@@ -36,7 +41,8 @@ def checkpointed(df: DataFrame) -> DataFrame:
     before = conf.get(_TIDY, "false")
     conf.set(_TIDY, "true")
     try:
-        return df.select("*").checkpoint(eager=True)
+        whole = df.select("*") if rows is None else df.coalesce(max(1, -(-rows // ROWS_PER_FILE)))
+        return whole.checkpoint(eager=True)
     finally:
         conf.set(_TIDY, before)
 
@@ -134,15 +140,16 @@ def window_hashes(words: np.ndarray, width: int, powers: Powers) -> np.ndarray:
 # ----------------------------------------------------------------- components
 
 
-def connected_components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame, rows: int | None = None, a: str = "a", b: str = "b", rounds: int = 60) -> DataFrame:
     """Components of an undirected graph: (vertex, component), component = smallest vertex.
 
     Alternating large and small stars on the edge list: each round is two aggregations
     and joins, so the work follows the number of edges, and chains shrink geometrically.
     Lineage is cut by a checkpoint each round. Only vertices with an edge appear.
+    ``rows``: about how many edges there are, if known.
     """
-    now = edges.select(F.greatest(a, b).alias("v"), F.least(a, b).alias("m")).where("v != m").distinct()
-    before = None
+    now = checkpointed(edges.select(F.greatest(a, b).alias("v"), F.least(a, b).alias("m")).where("v != m").distinct(), rows)
+    before, count = None, now.count()
     for _ in range(rounds):
         both = now.unionByName(now.select(F.col("m").alias("v"), F.col("v").alias("m")))
         low = both.groupBy("v").agg(F.min("m").alias("low")).select("v", F.least("v", "low").alias("low"))
@@ -150,7 +157,7 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b", rounds: i
         large = large.where("v != m").distinct()
         low = large.groupBy("v").agg(F.min("m").alias("low"))
         small = large.join(low, "v").where("m != low").select(F.col("m").alias("v"), F.col("low").alias("m"))
-        now = checkpointed(small.unionByName(low.select("v", F.col("low").alias("m"))).distinct())
+        now = checkpointed(small.unionByName(low.select("v", F.col("low").alias("m"))).distinct(), count)
         state = now.agg(F.count("*"), F.sum(F.xxhash64("v", "m").cast("decimal(38,0)"))).first()
         if state == before:
             break

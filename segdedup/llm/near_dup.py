@@ -121,14 +121,17 @@ def _token(tokens, at):
     return F.substring(tokens, at * 4 + 1, F.lit(4))
 
 
-def leaves(classes: DataFrame, spec: JoinSpec) -> DataFrame:
-    """(leaf, doc, sketch): the documents of every node that is small enough to compare."""
+def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> DataFrame:
+    """(leaf, doc, sketch): the documents of every node that is small enough to compare.
+
+    rows: about how many classes there are.
+    """
     start = [F.xxhash64(F.lit(spec.seed), F.lit(t), _token(F.col("tokens"), F.lit(t % spec.coordinates))) for t in range(spec.trees)]
     nodes = classes.select("doc", F.explode(F.array(*start)).alias("node"))
     done = None
     for level in range(spec.depth + 1):
         sizes = nodes.groupBy("node").agg(F.count("*").alias("size")).where("size > 1")
-        sized = checkpointed(nodes.join(sizes, "node"))
+        sized = checkpointed(nodes.join(sizes, "node"), rows * spec.trees)
         small = sized.where(F.col("size") <= spec.leaf).select(F.col("node").alias("leaf"), "doc")
         large = sized.where(F.col("size") > spec.leaf)
         done = small if done is None else done.unionByName(small)
@@ -294,23 +297,24 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
         named = checkpointed(named.groupBy("doc_id").agg(F.min(F.struct("tag", "n_shingles", "set_id", "tokens", "sketch")).alias("r")).select("doc_id", "r.*"))
     full = named.where("n_shingles > 0")
     classes = checkpointed(full.groupBy("set_id").agg(F.min("doc_id").alias("doc"), F.min_by(F.struct("tag", "tokens", "sketch"), "doc_id").alias("r")).select("set_id", "doc", "r.*"))
-    members = checkpointed(leaves(classes.drop("set_id"), spec))
+    members = checkpointed(leaves(classes.drop("set_id"), spec, n), n * spec.trees)
 
     # first each document's best partner of all leaves
-    first = checkpointed(candidate_pairs(members.withColumn("component", F.col("doc")), spec, 0, 1).where("a is not null"))
-    members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"))
+    first = checkpointed(candidate_pairs(members.withColumn("component", F.col("doc")), spec, 0, 1).where("a is not null"), n * spec.trees)
+    members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
     asked = members.select("doc").distinct()
     wanted = classes.join(asked, "doc", "left_semi").select("doc", F.col("tag").alias("own"))
     packed = _squeezed(docs)
     texts = packed.join(wanted.hint("shuffle_hash"), (packed["doc_id"] == wanted["doc"]) & (packed["tag"] == wanted["own"])).select("doc", "packed")
     texts = checkpointed(texts.dropDuplicates(["doc"]) if n != distinct else texts)
     pairs = first.groupBy("b").agg(F.max_by("a", F.struct("equal", -F.col("a"))).alias("a"))
+    # a pair is read with two texts: more and smaller parts than its rows would need
     links = checkpointed(confirmed(pairs, texts, spec))
-    components = connected_components(links)
+    components = connected_components(links, n)
     low, high, rest = 0, 2, members
     while True:
         labelled = rest.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-        found = checkpointed(candidate_pairs(labelled, spec, low, high))
+        found = checkpointed(candidate_pairs(labelled, spec, low, high), n * spec.trees)
         pairs = found.where("a is not null").select("a", "b").distinct()
         asked = pairs.count()
         if asked:
@@ -318,10 +322,10 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
             few = pairs.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
             few = F.broadcast(few) if asked <= MOST_BROADCAST else few
             links = checkpointed(links.unionByName(confirmed(pairs, texts.join(few, "doc", "left_semi"), spec)))
-            components = connected_components(links)
+            components = connected_components(links, n)
         if high >= spec.leaf or found.where("a is null").isEmpty():
             break
-        rest = checkpointed(rest.join(found.where("a is null").select("leaf").distinct(), "leaf", "left_semi"))
+        rest = checkpointed(rest.join(found.where("a is null").select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
         low, high = high, min(4 * high, spec.leaf)
     classed = classes.select("set_id", "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left")
     classed = classed.select("set_id", F.coalesce("component", "doc").alias("component_id"))
