@@ -15,8 +15,11 @@ from segdedup.llm.common import checkpointed
 SHINGLE, SIMILARITY = 5, 0.8
 #: Fingerprints of 64 bits, in 8 blocks: within 15 bits, some block differs by at most 1 bit.
 BLOCKS, RADIUS = 8, 15
-#: Most rows of a table that is sent to all tasks (words, items); beyond, Spark joins by shuffle.
-MOST_WORDS, MOST_ITEMS = 200_000, 5_000
+#: Items that one pass over the documents looks for; more items take further passes. It bounds
+#: what is sent to all tasks: their words, shingles and 72 index entries each.
+PART_ITEMS = 500
+#: Most words of items that are sent to all tasks; beyond, Spark joins by shuffle.
+MOST_WORDS = 200_000
 _ONES = 0x0001000100010001
 
 
@@ -107,27 +110,51 @@ def anchors(ready: DataFrame, tokens: DataFrame) -> DataFrame:
     return full.select("item_id", "n", "width", "set", F.explode(F.slice("ranked", F.lit(1), F.coalesce(F.element_at(enough, 1), F.size("ranked")))).alias("word"))
 
 
-def windows(docs: DataFrame, marks: DataFrame, rows: int) -> DataFrame:
+def windows(docs: DataFrame, marks: DataFrame) -> DataFrame:
     """(doc_id, tag, n, start, ids, fp): every window of n words around a mark, with its fingerprint.
 
-    marks: ``anchors``. A document's word that is one is kept if a shingle around it is the
-    item's; then all windows of the item's size that hold the word are taken, or the whole
-    document if that is shorter.
+    docs: (doc_id, tag, words); marks: ``anchors`` of a bounded number of items, whose words and
+    shingles are sets in the plan. A document's word that is a mark counts if a shingle around
+    it is an item's; then all windows of the item's size that hold the word are taken, or the
+    whole document if that is shorter. Only the words around such a place leave the document.
     """
-    held = docs.select("doc_id", "tag", "words", F.size("words").alias("size"), F.posexplode("words").alias("at", "word"))
-    near = held.join(_bounded(marks, rows, MOST_WORDS), "word").where(F.col("size") >= F.col("width"))
-    low = F.greatest(F.col("at") - F.col("width") + 1, F.lit(0))
-    high = F.least(F.col("at"), F.col("size") - F.col("width"))
-    around = F.transform(F.sequence(low, high), lambda i: F.xxhash64(F.slice("words", i + 1, F.col("width"))))
-    near = near.where(F.arrays_overlap(around, F.col("set")))
+    rows = marks.select("word", "n", "width", "set").collect()
+    if not rows:
+        none = docs.select("doc_id", "tag", F.lit(0).alias("n"), F.lit(0).alias("start"), F.array().cast("array<bigint>").alias("ids")).limit(0)
+        return none.withColumn("fp", F.lit(0).cast("bigint"))
+    reach = max(r.n for r in rows)
+    known = {width: sorted({h for r in rows if r.width == width for h in r.set}) for width in sorted({r.width for r in rows})}
+    size = F.size("words")
+
+    def around(at: Column, width: Column | int, tokens, shift, total) -> Column:
+        wide = F.lit(width) if isinstance(width, int) else width
+        low, high = F.greatest(at - wide + 1, F.lit(0)), F.least(at, total - wide)
+        some = F.sequence(low - shift, high - shift)
+        ids = F.transform(some, lambda i: F.xxhash64(F.slice(tokens, i + 1, wide)))
+        return F.when(low <= high, ids).otherwise(F.array().cast("array<bigint>"))
+
+    def near(at: Column) -> Column:
+        found = F.lit(False)
+        for width, ids in known.items():
+            found = found | F.exists(around(at, width, F.col("words"), F.lit(0), size), lambda h: h.isin(ids))
+        return found
+
+    named = sorted({r.word for r in rows})
+    low = lambda at: F.greatest(at - reach + 1, F.lit(0))
+    places = F.filter(F.transform("words", lambda w, i: F.when(w.isin(named), i)), lambda i: i.isNotNull())
+    contexts = F.transform(F.filter(places, near), lambda i: F.struct(i.alias("at"), low(i).alias("low"), F.slice("words", low(i) + 1, F.lit(2 * reach)).alias("part")))
+    met = docs.where(size > 0).select("doc_id", "tag", size.alias("size"), F.explode(contexts).alias("c"))
+    met = met.select("doc_id", "tag", "size", "c.at", "c.low", "c.part", F.element_at("c.part", F.col("c.at") - F.col("c.low") + 1).alias("word"))
+    joined = met.join(F.broadcast(marks), "word")
+    joined = joined.where(F.arrays_overlap(around(F.col("at"), F.col("width"), F.col("part"), F.col("low"), F.col("size")), F.col("set")))
     first = F.greatest(F.col("at") - F.col("n") + 1, F.lit(0))
     last = F.least(F.col("at"), F.greatest(F.col("size") - F.col("n"), F.lit(0)))
-    first = F.least(first, last)
-    near = near.select("doc_id", "tag", "n", "width", first.alias("first"), last.alias("last"), F.slice("words", first + 1, last - first + F.col("n")).alias("part")).distinct()
-    near = near.select("doc_id", "tag", "n", "width", "first", "last", shingles(F.col("part"), F.col("width")).alias("ids"))
-    each = near.select("doc_id", "tag", "n", "width", "first", "ids", F.explode(F.sequence("first", "last")).alias("start"))
-    own = F.slice("ids", F.col("start") - F.col("first") + 1, F.col("n") - F.col("width") + 1)
-    each = each.select("doc_id", "tag", "n", "start", own.alias("ids")).where(F.size("ids") > 0)
+    joined = joined.withColumns({"last": last, "first": F.least(first, last)})
+    own = F.slice("part", F.col("first") - F.col("low") + 1, F.col("last") - F.col("first") + F.col("n"))
+    apart = joined.select("doc_id", "tag", "n", "width", "first", "last", shingles(own, F.col("width")).alias("ids"))
+    each = apart.select("doc_id", "tag", "n", "width", "first", "ids", F.explode(F.sequence("first", "last")).alias("start"))
+    window = F.slice("ids", F.col("start") - F.col("first") + 1, F.col("n") - F.col("width") + 1)
+    each = each.select("doc_id", "tag", "n", "start", window.alias("ids")).where(F.size("ids") > 0)
     return each.withColumn("fp", fingerprint(F.col("ids")))
 
 
@@ -148,27 +175,35 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     ready = items(benchmark)
     n = ready.count()
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tag"), words(F.col("text")).alias("words"))
-    marks = checkpointed(anchors(ready, plain.select(F.explode("words").alias("word"))))
-    seen = windows(plain, marks, marks.count())
+    parts = max(1, -(-n // PART_ITEMS))
+    best = None
+    for i in range(parts):
+        own = _leaks_of(plain, ready.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == i))
+        best = own if best is None else best.unionByName(own)
+    return best.select("doc_id", "tag", "item_id", F.col("best.start").cast("long").alias("start"), F.col("best.n").cast("long").alias("length"), F.round("best.similarity", 6).alias("similarity"))
+
 
+def _leaks_of(plain: DataFrame, ready: DataFrame) -> DataFrame:
+    """The best window of each leaked item, for a bounded number of items."""
+    marks = checkpointed(anchors(ready, plain.select(F.explode("words").alias("word"))))
+    seen = windows(plain, marks)
     facts = ready.select(F.col("n").alias("item_n"), "item_id", "set", "weights", "total", "other", fingerprint(F.col("ids")).alias("item_fp"))
     flips = [0] + [1 << i for i in range(8)]
     entries = F.array(*(F.struct(F.lit(b).alias("b"), block(F.col("item_fp"), b).bitwiseXOR(F.lit(f)).alias("value")) for b in range(BLOCKS) for f in flips))
-    index = facts.withColumn("entry", F.explode(entries)).select("*", F.col("entry.b").alias("item_b"), F.col("entry.value").alias("item_value")).drop("entry")
+    index = facts.select("item_n", "item_id", "item_fp", F.explode(entries).alias("entry")).select("item_n", "item_id", "item_fp", F.col("entry.b").alias("item_b"), F.col("entry.value").alias("item_value"))
     asked = seen.withColumn("entry", F.explode(F.array(*(F.struct(F.lit(b).alias("b"), block(F.col("fp"), b).alias("value")) for b in range(BLOCKS)))))
-    met = asked.join(_bounded(index, n, MOST_ITEMS), (F.col("entry.b") == F.col("item_b")) & (F.col("entry.value") == F.col("item_value")) & (F.col("n") == F.col("item_n")))
+    met = asked.join(F.broadcast(index), (F.col("entry.b") == F.col("item_b")) & (F.col("entry.value") == F.col("item_value")) & (F.col("n") == F.col("item_n")))
     apart = F.col("fp").bitwiseXOR(F.col("item_fp"))
     # a pair that meets in several blocks counts in the first of them
     earlier = F.lit(False)
     for b in range(BLOCKS - 1):
         earlier = earlier | ((F.col("item_b") > b) & (F.bit_count(block(apart, b)) <= 1))
-    met = met.where((F.bit_count(apart) <= RADIUS) & ~earlier)
-    own = F.array_distinct("ids")
+    met = met.where((F.bit_count(apart) <= RADIUS) & ~earlier).select("doc_id", "tag", "n", "start", "ids", "item_id")
+    met = met.join(F.broadcast(facts.select("item_id", "set", "weights", "total", "other")), "item_id").withColumn("own", F.array_distinct("ids"))
     common = F.aggregate(F.zip_with("set", "weights", lambda h, w: F.when(F.array_contains("own", h), w).otherwise(0.0)), F.lit(0.0), lambda a, w: a + w)
     alone = F.size(F.array_except("own", "set"))
-    judged = met.withColumn("own", own).withColumn("similarity", common / (F.col("total") + alone * F.col("other"))).where(F.col("similarity") >= SIMILARITY - 1e-9)
-    best = judged.groupBy("doc_id", "tag", "item_id").agg(F.max_by(F.struct("start", "n", "similarity"), F.struct("similarity", -F.col("start"))).alias("best"))
-    return best.select("doc_id", "tag", "item_id", F.col("best.start").cast("long").alias("start"), F.col("best.n").cast("long").alias("length"), F.round("best.similarity", 6).alias("similarity"))
+    judged = met.withColumn("similarity", common / (F.col("total") + alone * F.col("other"))).where(F.col("similarity") >= SIMILARITY - 1e-9)
+    return judged.groupBy("doc_id", "tag", "item_id").agg(F.max_by(F.struct("start", "n", "similarity"), F.struct(F.round("similarity", 6), -F.col("start"))).alias("best"))
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, most_ids: int = 1_000_000) -> DataFrame:
