@@ -16,6 +16,8 @@ from segdedup.llm.common import Powers, checkpointed, connected_components, mix,
 _SHINGLE = Powers(0xE7037ED1A0B428DB)
 #: Text bytes whose sets a task holds at once.
 GATHER_BYTES = 3 << 20
+#: Ids (8 bytes each) of rows to drop up to which they are sent to all tasks; more are joined by shuffle.
+MOST_IDS = 1_000_000
 #: Pairs up to which the ids of a round's documents (16 bytes a pair) are sent to all tasks.
 MOST_BROADCAST = 500_000
 
@@ -340,9 +342,9 @@ def one_of_each(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
 
     Of rows that repeat a doc_id one stays; rows without a doc_id all stay.
     """
-    found = near_duplicates(docs, spec)
-    gone = found.where("not kept").select("doc_id")
-    left = docs.join(gone, "doc_id", "left_anti")
+    gone = checkpointed(near_duplicates(docs, spec).where("not kept").select(F.col("doc_id").alias("__gone")))
+    gone = F.broadcast(gone) if gone.count() <= MOST_IDS else gone
+    left = docs.join(gone, docs["doc_id"].cast("long") == gone["__gone"], "left_anti")
     n, distinct = docs.where("doc_id is not null").agg(F.count("*"), F.count_distinct("doc_id")).first()
     if n == distinct:
         return left

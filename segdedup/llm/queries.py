@@ -29,7 +29,7 @@ def secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def repeats_removed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return substring_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+    return substring_dedup.remove_repeats(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
 def url_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
