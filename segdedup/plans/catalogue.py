@@ -564,4 +564,7 @@ def holding_area_model(spark, d):
     return spark.createDataFrame([tuple(round(x, 6) for x in cost_model.holding_area(30, 0.05))], "fulls_stored double, more_of_stored double, share_of_total double")
 
 
+query(ORACLES["full_index_model"], "model_full_index")(full_index_model)
+query(ORACLES["seek_bound_model"], "model_seek_bound")(seek_bound_model)
+
 from segdedup.plans import grids, relational, streams  # noqa: E402, F401

@@ -126,3 +126,55 @@ def index_state(hooks_stream: DataFrame, cap: int) -> DataFrame:
 
     schema = "seg_id long, manifest_id long, hook string"
     return hooks_stream.groupBy("hook").applyInPandasWithState(step, schema, "ids array<long>", "append", GroupStateTimeout.NoTimeout)
+
+
+class LateSplitter:
+    """Rows behind the watermark go to a side output instead of being lost.
+
+    The watermark is the largest event time of earlier batches less the delay, as the engine's
+    own; each batch is written under its number, so a repeated batch overwrites itself.
+    """
+
+    def __init__(self, folder: str, delay_us: int):
+        self.folder, self.delay, self.mark = folder, delay_us, None
+
+    def batch(self, rows: DataFrame, number: int) -> None:
+        at = F.unix_micros("ts")
+        late = F.lit(False) if self.mark is None else at < F.lit(self.mark - self.delay)
+        marked = rows.withColumn("late", F.coalesce(late, F.lit(False)))
+        marked.write.mode("overwrite").partitionBy("late").parquet(f"{self.folder}/batch={number}")
+        top = rows.agg(F.max(at)).first()[0]
+        if top is not None:
+            self.mark = top if self.mark is None else max(self.mark, top)
+
+    def rows(self, spark: SparkSession) -> DataFrame:
+        return spark.read.option("basePath", self.folder).parquet(f"{self.folder}/batch=*")
+
+
+def expiring_index(hooks_stream: DataFrame, cap: int, keep: str) -> DataFrame:
+    """``index_state`` that forgets a hook once no segment has held it for ``keep`` of event time.
+
+    hooks_stream: (ts, seg_id, hook). Retired streams so leave the state without a scan of it.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    span = int(pd.Timedelta(keep).total_seconds() * 1000)
+
+    def step(key, frames, state: GroupState):
+        if state.hasTimedOut:
+            state.remove()
+            return
+        held = list(state.get[0]) if state.exists else []
+        out, newest = [], 0
+        for i, ts in sorted((int(i), ts) for f in frames for i, ts in zip(f["seg_id"], f["ts"])):
+            out += [(i, m, key[0]) for m in held]
+            held = (held + [i])[-cap:] if i not in held else held
+            newest = max(newest, int(pd.Timestamp(ts).timestamp() * 1000))
+        state.update((held,))
+        state.setTimeoutTimestamp(max(newest, state.getCurrentWatermarkMs()) + span)
+        yield pd.DataFrame(out, columns=["seg_id", "manifest_id", "hook"])
+
+    schema = "seg_id long, manifest_id long, hook string"
+    rows = hooks_stream.withWatermark("ts", "0 seconds")
+    return rows.groupBy("hook").applyInPandasWithState(step, schema, "ids array<long>", "append", GroupStateTimeout.EventTimeTimeout)
