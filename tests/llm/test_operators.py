@@ -269,8 +269,11 @@ def test_repeats_within_one_text(spark):
 
 def test_repeats_of_nothing(spark):
     assert substring_dedup.remove_repeats(frame(spark, ["x"]).limit(0)).count() == 0
-    same = spark.createDataFrame([(1, "a b " * 30), (1, "a b " * 30), (None, "c d " * 30)], "doc_id long, text string")
-    assert substring_dedup.remove_repeats(same).count() == 3
+    r = random.Random(8)
+    one, two = prose(r, 50), prose(r, 40)
+    same = spark.createDataFrame([(1, one), (1, one), (2, one + " " + two), (None, two)], "doc_id long, text string")
+    got = sorted((r.doc_id or 0, r.n_removed) for r in substring_dedup.remove_repeats(same).collect())
+    assert got == [(0, 0), (1, 0), (1, 0), (2, 90)]
 
 
 @settings(max_examples=50, deadline=None)
