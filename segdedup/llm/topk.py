@@ -13,11 +13,11 @@ from segdedup.llm.common import checkpointed
 
 SCALE = 256
 #: Vectors of an index block, queries of a query block; both bound what one task holds.
-INDEX_BLOCK, QUERY_BLOCK = 8192, 256
+INDEX_BLOCK, QUERY_BLOCK = 8192, 512
 #: Impacts are quantised to about so many levels each way.
 LEVELS = 12
-#: Segments worked off between two looks at the proof.
-STRIDE = 48
+#: Shares of the segments after which the proof is looked for.
+LOOKS = (0.5, 0.75, 0.85, 0.92, 1.0)
 K = 5
 
 
@@ -43,72 +43,75 @@ class ImpactIndex:
 
     def __init__(self, ids: np.ndarray, v: np.ndarray):
         self.ids, self.v = ids, v
-        most = int(np.abs(v).max(initial=1))
-        self.step = max(1, -(-most // LEVELS))
+        self.most = int(np.abs(v).max(initial=1))
+        self.step = max(1, -(-self.most // LEVELS))
         levels = v // self.step
         n, self.dims = v.shape
         order = np.argsort(levels, axis=0, kind="stable")
-        self.postings, self.dim, self.level, self.bounds = [], [], [], []
+        self.postings, self.dim, self.level, self.first = [], [], [], []
         for d in range(self.dims):
             own = levels[order[:, d], d]
             cuts = np.flatnonzero(np.diff(own, prepend=own[0] - 1, append=own[-1] + 1))
+            self.first.append(len(self.postings))
             for a, b in zip(cuts[:-1], cuts[1:]):
-                self.postings.append(order[a:b, d].astype(np.int32))
+                self.postings.append(np.ascontiguousarray(order[a:b, d], np.intp))
                 self.dim.append(d)
                 self.level.append(int(own[a]))
-        self.dim, self.level = np.array(self.dim), np.array(self.level, np.int64)
+        self.dim, self.level, self.first = np.array(self.dim), np.array(self.level, np.int64), np.array(self.first)
+        self.exact = v.astype(np.float64)  # products of whole numbers, exact below 2 ** 53
 
     def top(self, query: np.ndarray, own_id: int, k: int) -> tuple[np.ndarray, np.ndarray, int]:
         """Ids and scores of the k best rows but the query's own; segments worked off.
 
         Segments go in order of falling absolute impact. After some, a vector's score lies
-        between its sum plus the least, and plus the most, that the open segments of the
-        dimensions can still add. Work stops once the vectors whose upper bound reaches the
+        between its sum plus the least, and plus the most, that the open segments of each
+        dimension can still add. Work stops once the vectors whose upper bound reaches the
         k-th largest lower bound are few enough to rescore, which is a proof that no other
         vector belongs to the result; else all segments are worked off. All possible
         members are then scored exactly.
         """
         impact = query[self.dim] * self.level * self.step
         order = np.argsort(-np.abs(impact), kind="stable")
-        total = np.zeros(len(self.ids), np.int64)
-        rest = (self.step - 1) * np.array([np.minimum(query, 0).sum(), np.maximum(query, 0).sum()])
-        other = self.ids != own_id
-        rows = int(other.sum())
+        total, postings = np.zeros(len(self.ids), np.int64), self.postings
+        rest = (self.step - 1) * int(np.abs(query).sum())  # between the least and the most that all rests add
+        mine = np.flatnonzero(self.ids == own_id)
+        rows = len(self.ids) - len(mine)
         if rows == 0:
             return self.ids[:0], total[:0], 0
-        # a vector has one segment in every dimension: what it still lacks is bounded by the open ones
-        done = np.zeros(len(order), bool)
-        few = max(4 * k, rows // 64)
-        for at in range(0, len(order), STRIDE):
-            part = order[at : at + STRIDE]
-            for s in part:
-                total[self.postings[s]] += impact[s]
-            done[part] = True
-            if at % (4 * STRIDE) and at + STRIDE < len(order):
-                continue
-            open_impacts = np.where(done, 0, impact)
-            low = high = 0
-            if not done.all():
-                least, most = np.zeros(self.dims, np.int64), np.zeros(self.dims, np.int64)
-                np.minimum.at(least, self.dim, open_impacts)
-                np.maximum.at(most, self.dim, open_impacts)
-                low, high = int(least.sum()), int(most.sum())
-            spread = (high + int(rest[1])) - (low + int(rest[0]))
-            kth = np.partition(total[other], rows - min(k, rows))[rows - min(k, rows)]
-            possible = np.flatnonzero(other & (total + spread >= kth))
+        few, open_, at = max(4 * k, rows // 64), impact.copy(), 0
+        worth = impact.tolist()
+        for share in LOOKS:
+            end = int(share * len(order))
+            for s in order[at:end].tolist():
+                if worth[s]:
+                    total[postings[s]] += worth[s]
+            open_[order[at:end]] = 0
+            at = end
+            # a worked-off segment leaves nothing open, so 0 is among what its dimension may add
+            spread = rest + int(np.maximum.reduceat(open_, self.first).clip(min=0).sum() - np.minimum.reduceat(open_, self.first).clip(max=0).sum())
+            seen = total.copy()
+            seen[mine] = np.iinfo(np.int64).min // 2
+            kth = np.partition(seen, len(seen) - min(k, rows))[len(seen) - min(k, rows)]
+            possible = np.flatnonzero(seen + spread >= kth)
             if len(possible) <= few:
                 break
-        exact = self.v[possible] @ query
+        exact = np.rint(self.exact[possible] @ query.astype(np.float64)).astype(np.int64) if self.small(query) else self.v[possible] @ query
         best = np.lexsort((self.ids[possible], -exact))[:k]
-        return self.ids[possible][best], exact[best], int(done.sum())
+        return self.ids[possible][best], exact[best], at
 
+    def small(self, query: np.ndarray) -> bool:
+        return float(self.most) * float(np.abs(query).sum()) < 2.0**52
 
-def _matrix(ids: list, rows: list) -> tuple[np.ndarray, np.ndarray]:
-    width = max(map(len, rows))
-    out = np.zeros((len(rows), width), np.int64)
-    for i, row in enumerate(rows):
-        out[i, : len(row)] = row
-    return np.array(ids, np.int64), out
+
+def _matrix(ids: pa.ChunkedArray, rows: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and vectors, shorter ones padded with zeros."""
+    rows = rows.combine_chunks()
+    if isinstance(rows, pa.ChunkedArray):
+        rows = pa.concat_arrays(rows.chunks)
+    sizes = np.diff(rows.offsets.to_numpy())
+    out = np.zeros((len(sizes), int(sizes.max())), np.int64)
+    out[np.arange(out.shape[1]) < sizes[:, None]] = rows.flatten().to_numpy()
+    return ids.to_numpy().astype(np.int64), out
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
@@ -131,11 +134,12 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
     def run(key: tuple, own: pa.Table, asked: pa.Table) -> pa.Table:
         out: list[tuple] = []
         if own.num_rows and asked.num_rows:
-            ids, v = _matrix(own["vec_id"].to_pylist(), own["v"].to_pylist())
+            ids, v = _matrix(own["vec_id"], own["v"])
             order = np.argsort(ids)
             ids, v = ids[order], v[order]
             found = ImpactIndex(ids, v)
-            for query_id, q in zip(asked["query_id"].to_pylist(), asked["q"].to_pylist()):
+            names, vectors = _matrix(asked["query_id"], asked["q"])
+            for query_id, q in zip(names.tolist(), vectors):
                 query = np.zeros(max(len(q), found.dims), np.int64)
                 query[: len(q)] = q
                 best, scores, _ = found.top(query[: found.dims], query_id, k)
