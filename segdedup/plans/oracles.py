@@ -156,15 +156,19 @@ def decided(body: str, *more: str, **knobs) -> str:
 
 def byte_chunks(body: str, least: int = 29, most: int = 177, primary: int = 35, secondary: int = 17) -> str:
     """chunks(stream_seq, chunk_no, byte_off, len, cut) of each source's bytes, by fingerprints of 16 bytes."""
+    # successors of 2, 4, ... 64 steps, a walk by 64, then the places between
+    jumps = ",\n".join(f"a{2 * k} AS MATERIALIZED (SELECT x.stream_seq, x.s, y.e FROM a{k} x JOIN a{k} y ON y.stream_seq = x.stream_seq AND y.s = x.e)" for k in (1, 2, 4, 8, 16, 32))
+    places = ",\n".join(f"j{k} AS MATERIALIZED (SELECT * FROM j{2 * k} UNION SELECT a.stream_seq, a.e FROM j{2 * k} j JOIN a{k} a ON a.stream_seq = j.stream_seq AND a.s = j.s)" for k in (32, 16, 8, 4, 2, 1))
     weights = [pow(257, k, (1 << 31) - 1) for k in range(16)]
     terms = " + ".join(f"coalesce(lag(b, {k}) OVER w, 0) * {weights[k]}" if k else "b" for k in range(16))
     return query(
         body,
         NATURAL,
         f""",
-blobs AS MATERIALIZED (SELECT stream_seq, hex(encode(string_agg(payload, '' ORDER BY file_no))) AS x FROM files GROUP BY stream_seq),
-bytes AS MATERIALIZED (SELECT stream_seq, i, CAST('0x' || substr(x, 2 * i + 1, 2) AS BIGINT) AS b, n FROM (
-  SELECT stream_seq, x, length(x) // 2 AS n, unnest(range(0, length(x) // 2)) AS i FROM blobs)),
+hexes AS (SELECT stream_seq, hex(encode(payload)) AS x, sum(octet_length(encode(payload))) OVER (PARTITION BY stream_seq ORDER BY file_no) - octet_length(encode(payload)) AS off FROM files),
+parts AS (SELECT stream_seq, off + 256 * k AS off, substr(x, 512 * k + 1, 512) AS y FROM (SELECT *, unnest(range(0, (length(x) + 511) // 512)) AS k FROM hexes)),
+bytes AS MATERIALIZED (SELECT stream_seq, CAST(off + j AS BIGINT) AS i, hx, CAST('0x' || hx AS BIGINT) AS b, count(*) OVER (PARTITION BY stream_seq) AS n
+  FROM (SELECT stream_seq, off, j, substr(y, 2 * j + 1, 2) AS hx FROM (SELECT *, unnest(range(0, length(y) // 2)) AS j FROM parts))),
 fp AS MATERIALIZED (SELECT stream_seq, i, n, ({terms}) % 2147483647 AS f FROM bytes WINDOW w AS (PARTITION BY stream_seq ORDER BY i)),
 prim AS MATERIALIZED (SELECT stream_seq, i + 1 AS p FROM fp WHERE f % {primary} = {primary - 1}),
 second AS MATERIALIZED (SELECT stream_seq, i + 1 AS p FROM fp WHERE f % {secondary} = {secondary - 1}),
@@ -174,11 +178,12 @@ after AS MATERIALIZED (
   FROM fp c ASOF LEFT JOIN prim a ON a.stream_seq = c.stream_seq AND a.p >= c.i + {least}
   ASOF LEFT JOIN second b ON b.stream_seq = c.stream_seq AND b.p <= c.i + {most}
 ),
-walk AS (
-  SELECT stream_seq, s, e, CAST(0 AS BIGINT) AS chunk_no FROM after WHERE s = 0
-  UNION ALL
-  SELECT a.stream_seq, a.s, a.e, w.chunk_no + 1 FROM walk w JOIN after a ON a.stream_seq = w.stream_seq AND a.s = w.e
-),
-chunks AS MATERIALIZED (SELECT w.stream_seq, w.chunk_no, w.s AS byte_off, w.e - w.s AS len, sha1(unhex(substr(x, 2 * w.s + 1, 2 * (w.e - w.s)))) AS hash
-  FROM walk w JOIN blobs b ON b.stream_seq = w.stream_seq)""",
+a1 AS MATERIALIZED (SELECT stream_seq, s, e FROM after UNION ALL SELECT DISTINCT stream_seq, n, n FROM fp),
+{jumps},
+j64 AS (SELECT DISTINCT stream_seq, CAST(0 AS BIGINT) AS s FROM fp UNION SELECT a.stream_seq, a.e FROM j64 j JOIN a64 a ON a.stream_seq = j.stream_seq AND a.s = j.s),
+{places},
+walk AS (SELECT p.stream_seq, p.s, a.e, row_number() OVER (PARTITION BY p.stream_seq ORDER BY p.s) - 1 AS chunk_no FROM j1 p JOIN a1 a ON a.stream_seq = p.stream_seq AND a.s = p.s WHERE a.e > p.s),
+cut AS (SELECT y.stream_seq, y.i, y.hx, sum(CASE WHEN w.s IS NULL THEN 0 ELSE 1 END) OVER (PARTITION BY y.stream_seq ORDER BY y.i) - 1 AS chunk_no
+  FROM bytes y LEFT JOIN walk w ON w.stream_seq = y.stream_seq AND w.s = y.i),
+chunks AS MATERIALIZED (SELECT stream_seq, CAST(chunk_no AS BIGINT) AS chunk_no, min(i) AS byte_off, count(*) AS len, sha1(unhex(string_agg(hx, '' ORDER BY i))) AS hash FROM cut GROUP BY stream_seq, chunk_no)""",
     )
