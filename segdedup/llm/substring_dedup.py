@@ -18,6 +18,8 @@ ANCHOR = 5
 _FIRST, _SECOND, _SHORT = Powers(0x9FB21C651E98DF25), Powers(0xD6E8FEB86659FD93), Powers(0xC2B2AE3D27D4EB4F)
 #: Text bytes after which a task hands on what it has gathered.
 GATHER_BYTES = 24 << 20
+#: The same where each document's rows are listed apart.
+LIST_BYTES = 1 << 20
 
 
 def anchors(words: np.ndarray, width: int = WIDTH, length: int = ANCHOR) -> tuple[np.ndarray, np.ndarray]:
@@ -61,12 +63,12 @@ def runs(starts: np.ndarray, width: int) -> list[tuple[int, int]]:
     return [(int(part[0]), int(part[-1]) + width) for part in np.split(starts, cut)]
 
 
-def _groups(rows: Iterator[tuple], size) -> Iterator[list[tuple]]:
+def _groups(rows: Iterator[tuple], size, most: int = GATHER_BYTES) -> Iterator[list[tuple]]:
     held, total = [], 0
     for row in rows:
         held.append(row)
         total += size(row)
-        if total >= GATHER_BYTES:
+        if total >= most:
             yield held
             held, total = [], 0
     if held:
@@ -134,10 +136,10 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, texts: bool = False) ->
                 yield pa.RecordBatch.from_arrays([_signed(values), pa.array(counts.astype(np.int64))], names=["anchor", "n"])
 
     def list_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for doc_id, kept, n in _texts(batches):
-            if n >= width:
-                own = np.unique(anchor_places(word_hashes(kept), width))
-                yield pa.RecordBatch.from_arrays([_signed(own), pa.array([doc_id] * len(own), pa.int64())], names=["anchor", "doc_id"])
+        for group in _groups(_texts(batches), lambda r: len(r[1]), LIST_BYTES):
+            own = [np.unique(anchor_places(word_hashes(kept), width)) if n >= width else np.zeros(0, np.uint64) for _, kept, n in group]
+            row = np.repeat(np.arange(len(own)), [len(a) for a in own])
+            yield pa.RecordBatch.from_arrays([_signed(np.concatenate(own)), pa.array([r[0] for r in group], pa.int64()).take(pa.array(row))], names=["anchor", "doc_id"])
 
     def squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -156,7 +158,9 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, texts: bool = False) ->
     firsts = first.select("digest", F.col("first.doc_id").alias("first_id"))
     wanted = marked.join(firsts, marked["doc_id"].eqNullSafe(firsts["first_id"])).select(firsts["first_id"].alias("doc_id"), firsts["digest"], "anchors")
     packed = plain.mapInArrow(squeeze, "doc_id long, digest binary, packed binary")
-    some = checkpointed(packed.join(wanted.hint("shuffle_hash"), ["digest"]).where(packed["doc_id"].eqNullSafe(wanted["doc_id"])).select("digest", wanted["doc_id"], "packed", "anchors"))
+    some = packed.join(wanted.hint("shuffle_hash"), ["digest"]).where(packed["doc_id"].eqNullSafe(wanted["doc_id"])).select("digest", wanted["doc_id"], "packed", "anchors")
+    rows, ids = seen.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
+    some = checkpointed(some if rows == ids and seen.where("doc_id is null").limit(2).count() < 2 else some.dropDuplicates(["digest"]))
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
         """Per group of documents: their keys and starts of marked windows, sorted by key and place."""
@@ -201,28 +205,33 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, texts: bool = False) ->
     later = some.mapInArrow(to_rank, keys).withColumn("place", F.row_number().over(place)).where("place > 1")
     across = later.groupBy("doc_id", "tag").agg(F.collect_list("start").alias("across"))
     within = some.mapInArrow(known, "doc_id long, tag binary, starts binary")
-    holes = across.select("doc_id", "tag", "across", F.lit(None).cast("binary").alias("starts")).unionByName(within.select("doc_id", "tag", F.lit(None).cast("array<int>").alias("across"), "starts"))
+    tagged = some.select("doc_id", F.substring("digest", 1, 8).alias("tag"), "digest", "packed")
+    left, right = (df.select(F.col("doc_id").alias("at_id"), F.col("tag").alias("at_tag"), column) for df, column in ((across, "across"), (within, "starts")))
+    same = tagged["doc_id"].eqNullSafe(F.col("at_id")) & (tagged["tag"] == F.col("at_tag"))
+    holed = tagged.join(left, same, "left").drop("at_id", "at_tag").join(right, same, "left").select("digest", "packed", "across", "starts").where("across is not null or starts is not null")
 
-    def cut(key: tuple, texts_: pa.Table, found: pa.Table) -> pa.Table:
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
-        out = []
-        if texts_.num_rows and found.num_rows:
-            starts = [np.array(x, np.int64) for x in found["across"].to_pylist() if x is not None] + [np.frombuffer(x, "<i4").astype(np.int64) for x in found["starts"].to_pylist() if x is not None]
-            spans = runs(np.unique(np.concatenate(starts)), width)
-            words = zstandard.ZstdDecompressor().decompress(texts_["packed"][0].as_py()).split(b" ")
-            kept, at = [], 0
-            for a, b in spans:
-                kept += words[at:a]
-                at = b
-            kept = b" ".join(kept + words[at:])
-            out.append((texts_["digest"][0].as_py(), sum(b - a for a, b in spans), hashlib.sha256(kept).hexdigest(), ",".join(f"{a}:{b}" for a, b in spans), kept.decode() if texts else None))
-        kinds = (pa.binary(), pa.int64(), pa.string(), pa.string(), pa.string())
-        return pa.table([pa.array(c, k) for c, k in zip(list(zip(*out)) or [()] * 5, kinds)], names=["digest", "cut", "sha", "removed", "kept"])
-
-    holes = holes.select(F.col("doc_id").alias("at_id"), F.col("tag").alias("at_tag"), "across", "starts")
-    tagged = some.select("doc_id", F.substring("digest", 1, 8).alias("tag"), "digest", "packed")
-    lost = tagged.groupBy("doc_id", "tag").cogroup(holes.groupBy("at_id", "at_tag")).applyInArrow(cut, "digest binary, cut long, sha string, removed string, kept string")
+        expand = zstandard.ZstdDecompressor().decompress
+
+        def rows() -> Iterator[tuple]:
+            for batch in batches:
+                for digest, packed, far, own in zip(*(batch.column(c) for c in ("digest", "packed", "across", "starts"))):
+                    parts = [far.values.to_numpy().astype(np.int64)] if far.is_valid else []
+                    parts += [np.frombuffer(own.as_py(), "<i4").astype(np.int64)] if own.is_valid else []
+                    spans = runs(np.unique(np.concatenate(parts)), width)
+                    words = expand(packed.as_py()).split(b" ")
+                    kept, at = [], 0
+                    for a, b in spans:
+                        kept += words[at:a]
+                        at = b
+                    kept = b" ".join(kept + words[at:])
+                    yield digest.as_py(), sum(b - a for a, b in spans), hashlib.sha256(kept).hexdigest(), ",".join(f"{a}:{b}" for a, b in spans), kept.decode() if texts else None
+
+        return _frames(rows(), "digest cut sha removed kept", (pa.binary(), pa.int64(), pa.string(), pa.string(), pa.string()))
+
+    lost = holed.mapInArrow(cut, "digest binary, cut long, sha string, removed string, kept string")
 
     facts = first.where("copies > 1").select("digest", "first").join(lost, "digest", "full_outer")
     own = seen.join(facts, "digest", "left").withColumn("later", F.col("first").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("first.doc_id")))
