@@ -78,23 +78,22 @@ def batch_tumbling(spark, d):
     return s.windowed(load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), "1 hour")
 
 
-_LATE = """WITH e AS (SELECT event_id, epoch_us(ts) AS t, (event_id - lo) * 3 // (hi - lo + 1) AS b FROM events, (SELECT min(event_id) AS lo, max(event_id) AS hi FROM events)),
+_LATE = """WITH e AS (SELECT event_id, epoch_us(ts) AS t, event_id % 3 AS b FROM events),
 m AS (SELECT b, max(t) AS top FROM e GROUP BY b)
 SELECT coalesce(t < (SELECT max(top) FROM m WHERE m.b < e.b) - 864000000000, false) AS late, count(*) AS n FROM e GROUP BY 1"""
 
 
 @query(_LATE)
 def stream_late(spark, d):
-    """Events in three batches by id; those over ten days behind the watermark go to a side output."""
+    """Every third event a batch; those over ten days behind the watermark go to a side output."""
     rows = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    low, high = rows.agg(F.min("event_id"), F.max("event_id")).first()
-    part = F.floor((F.col("event_id") - low) * 3 / (high - low + 1))
+    part = F.col("event_id") % 3
     folder, splitter = s.shared_folder(spark, "late-in"), s.LateSplitter(s.shared_folder(spark, "late-out"), 864_000_000_000)
     for b in range(3):
         rows.where(part == b).coalesce(1).write.mode("append").parquet(folder)
         stream = spark.readStream.schema(rows.schema).parquet(folder)
         stream.writeStream.foreachBatch(splitter.batch).option("checkpointLocation", f"{splitter.folder}-progress").trigger(availableNow=True).start().awaitTermination()
-    return splitter.rows(spark).groupBy("late").agg(F.count("*").alias("n"))
+    return splitter.rows(spark).groupBy(F.col("late").cast("boolean").alias("late")).agg(F.count("*").alias("n"))
 
 
 @query()
