@@ -150,14 +150,17 @@ def connected_components(edges: DataFrame, rows: int | None = None, a: str = "a"
     """
     now = checkpointed(edges.select(F.greatest(a, b).alias("v"), F.least(a, b).alias("m")).where("v != m").distinct(), rows)
     before, count = None, now.count()
+    # few edges stay in one partition, where grouping and joining move nothing
+    near = (lambda df: df.coalesce(1)) if count <= ROWS_PER_FILE else (lambda df: df)
+    now = near(now)
     for _ in range(rounds):
-        both = now.unionByName(now.select(F.col("m").alias("v"), F.col("v").alias("m")))
+        both = near(now.unionByName(now.select(F.col("m").alias("v"), F.col("v").alias("m"))))
         low = both.groupBy("v").agg(F.min("m").alias("low")).select("v", F.least("v", "low").alias("low"))
         large = both.join(low, "v").where("m > v").select(F.col("m").alias("v"), F.col("low").alias("m"))
         large = large.where("v != m").distinct()
         low = large.groupBy("v").agg(F.min("m").alias("low"))
         small = large.join(low, "v").where("m != low").select(F.col("m").alias("v"), F.col("low").alias("m"))
-        now = checkpointed(small.unionByName(low.select("v", F.col("low").alias("m"))).distinct(), count)
+        now = near(checkpointed(near(small.unionByName(low.select("v", F.col("low").alias("m")))).distinct(), count))
         state = now.agg(F.count("*"), F.sum(F.xxhash64("v", "m").cast("decimal(38,0)"))).first()
         if state == before:
             break

@@ -18,8 +18,6 @@ _SHINGLE = Powers(0xE7037ED1A0B428DB)
 GATHER_BYTES = 3 << 20
 #: Ids (8 bytes each) of rows to drop up to which they are sent to all tasks; more are joined by shuffle.
 MOST_IDS = 1_000_000
-#: Pairs up to which the ids of a round's documents (16 bytes a pair) are sent to all tasks.
-MOST_BROADCAST = 500_000
 
 
 @dataclass(frozen=True)
@@ -177,55 +175,123 @@ def _near_in_groups(starts: np.ndarray, sketch: np.ndarray, least: int) -> tuple
     return tuple(np.concatenate(found, axis=1))
 
 
-def candidate_pairs(members: DataFrame, spec: JoinSpec, low: int, high: int) -> DataFrame:
-    """(leaf, a, b, equal), a < b, from (leaf, doc, sketch, component).
+def _in_leaves(batches: Iterator[pa.RecordBatch], function) -> Iterator[pa.RecordBatch]:
+    """The function's batches over the rows of whole leaves; rows come sorted by leaf, then document.
 
-    In a leaf a document's earlier ones with enough equal tokens are ranked by their number;
-    ranks from ``low`` to ``high`` are given unless already in one component. A row with null
-    a and b says that the leaf has pairs of higher rank in different components. A leaf holds
-    at most ``spec.leaf`` documents or about so many, so a task holds few rows at a time.
+    A leaf holds at most ``spec.leaf`` documents or about so many, so a call gets a batch of
+    rows and no more than a leaf besides.
     """
 
-    def judged(leaf: np.ndarray, doc: np.ndarray, component: np.ndarray, sketch: np.ndarray) -> pa.RecordBatch:
-        new = np.append(True, (leaf[1:] != leaf[:-1]) | (doc[1:] != doc[:-1]))
-        leaf, doc, component, sketch = leaf[new], doc[new], component[new], sketch[new]
-        starts = np.flatnonzero(np.append(True, leaf[1:] != leaf[:-1]))
-        a, b, equal = _near_in_groups(starts, sketch, spec.least_equal)
-        order = np.lexsort((a, -equal, b))
-        a, b, equal = a[order], b[order], equal[order]
-        first = np.flatnonzero(np.append(True, b[1:] != b[:-1])) if len(b) else b
-        rank = np.arange(len(b)) - np.repeat(first, np.diff(np.append(first, len(b))))
-        apart = component[a] != component[b]
-        now, later = apart & (rank >= low) & (rank < high), np.unique(leaf[b[apart & (rank >= high)]])
-        none = pa.nulls(len(later), pa.int64())
-        columns = [leaf[b[now]], doc[a[now]], doc[b[now]], equal[now]]
-        ends = [pa.array(later), none, none, none]
-        return pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array(c.astype(np.int64)), e]) for c, e in zip(columns, ends)], names=["leaf", "a", "b", "equal"])
+    def told(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [p for p in parts if p.num_rows]
+        if parts:
+            whole = pa.Table.from_batches(parts).combine_chunks()
+            leaf, doc = whole["leaf"].to_numpy(), whole["doc"].to_numpy()
+            # a document that two branches bring into a leaf counts once
+            whole = whole.filter(pa.array(np.append(True, (leaf[1:] != leaf[:-1]) | (doc[1:] != doc[:-1]))))
+            leaf = whole["leaf"].to_numpy()
+            starts = np.flatnonzero(np.append(True, leaf[1:] != leaf[:-1]))
+            sketch = np.frombuffer(b"".join(whole["sketch"].to_pylist()), np.uint8).reshape(len(leaf), -1)
+            yield from function(whole, starts, sketch)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if batch.num_rows:
             leaf = batch.column("leaf").to_numpy()
             cut = int(np.flatnonzero(leaf == leaf[-1])[0])
             held.append(batch.slice(0, cut))
-            if cut:
-                yield from one(held)
+            if cut or leaf[0] != (held[0]["leaf"][0].as_py() if held[0].num_rows else leaf[0]):
+                yield from told(held)
                 held = []
             held.append(batch.slice(cut))
-        yield from one(held)
+    yield from told(held)
+
+
+def best_partners(members: DataFrame, spec: JoinSpec) -> DataFrame:
+    """(a, b, equal), a < b: in each leaf a document's earlier one with most equal tokens, if enough."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def best(rows: pa.Table, starts: np.ndarray, sketch: np.ndarray) -> Iterator[pa.RecordBatch]:
+            a, b, equal = _near_in_groups(starts, sketch, spec.least_equal)
+            order = np.lexsort((a, -equal, b))
+            a, b, equal = a[order], b[order], equal[order]
+            first = np.flatnonzero(np.append(True, b[1:] != b[:-1])) if len(b) else b
+            doc, leaf = rows["doc"].to_numpy(), rows["leaf"].to_numpy()
+            yield pa.RecordBatch.from_arrays([pa.array(x[first].astype(np.int64)) for x in (leaf[b], doc[a], doc[b], equal)], names=["leaf", "a", "b", "equal"])
+
+        return _in_leaves(batches, best)
+
+    return members.repartition("leaf").sortWithinPartitions("leaf", "doc").mapInArrow(run, "leaf long, a long, b long, equal long")
 
-    def one(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts = [p for p in parts if p.num_rows]
-        if parts:
-            whole = pa.Table.from_batches(parts)
-            leaf, doc, component = (whole[c].to_numpy() for c in ("leaf", "doc", "component"))
-            sketch = np.frombuffer(b"".join(whole["sketch"].to_pylist()), np.uint8).reshape(len(leaf), -1)
-            yield judged(leaf, doc, component, sketch)
 
-    ordered = members.select("leaf", "doc", "component", "sketch").repartition("leaf").sortWithinPartitions("leaf", "doc")
-    return ordered.mapInArrow(run, "leaf long, a long, b long, equal long")
+def open_members(members: DataFrame, spec: JoinSpec) -> DataFrame:
+    """The rows of (leaf, doc, sketch, component) near enough to one of another component in their leaf."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def still(rows: pa.Table, starts: np.ndarray, sketch: np.ndarray) -> Iterator[pa.RecordBatch]:
+            a, b, _ = _near_in_groups(starts, sketch, spec.least_equal)
+            component = rows["component"].to_numpy()
+            apart = component[a] != component[b]
+            yield from rows.take(pa.array(np.unique(np.concatenate([a[apart], b[apart]])))).to_batches()
+
+        return _in_leaves(batches, still)
+
+    ordered = members.select("leaf", "doc", "sketch", "component").repartition("leaf").sortWithinPartitions("leaf", "doc")
+    return ordered.mapInArrow(run, "leaf long, doc long, sketch binary, component long")
+
+
+def links_in_leaves(members: DataFrame, spec: JoinSpec) -> DataFrame:
+    """(a, b): links between components in (leaf, doc, sketch, component, packed), by full shingle sets.
+
+    All near enough pairs of different components in a leaf are compared, best first, but for
+    those that links found before have joined: so a leaf gives fewer links than it has documents.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        expand = zstandard.ZstdDecompressor().decompress
+
+        def linked(rows: pa.Table, starts: np.ndarray, sketch: np.ndarray) -> Iterator[pa.RecordBatch]:
+            a, b, equal = _near_in_groups(starts, sketch, spec.least_equal)
+            component, doc, packed = rows["component"].to_numpy(), rows["doc"].to_numpy(), rows["packed"]
+            apart = component[a] != component[b]
+            order = np.lexsort((b[apart], a[apart], -equal[apart]))
+            group = np.searchsorted(starts, a[apart][order], "right")
+            sets: dict[int, np.ndarray] = {}
+            root: dict[tuple, tuple] = {}
+            out: list[tuple[int, int]] = []
+
+            def find(x: tuple) -> tuple:
+                while (up := root.get(x, x)) != x:
+                    root[x] = root.get(up, up)
+                    x = up
+                return x
+
+            for g in np.unique(group):
+                sets.clear()
+                for x, y in zip(a[apart][order][group == g].tolist(), b[apart][order][group == g].tolist()):
+                    one, two = find((g, int(component[x]))), find((g, int(component[y])))
+                    if one == two:
+                        continue
+                    for i in (x, y):
+                        if i not in sets:
+                            sets[i] = shingle_set(expand(packed[i].as_py()), spec.shingle)
+                    if alike(sets[x], sets[y], spec.percent):
+                        root[max(one, two)] = min(one, two)
+                        out.append((int(doc[x]), int(doc[y])))
+            columns = list(zip(*out)) or [(), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
+
+        return _in_leaves(batches, linked)
+
+    ordered = members.select("leaf", "doc", "sketch", "component", "packed").repartition("leaf").sortWithinPartitions("leaf", "doc")
+    return ordered.mapInArrow(run, "a long, b long")
+
+
+def alike(one: np.ndarray, two: np.ndarray, percent: int) -> bool:
+    both = len(np.intersect1d(one, two, assume_unique=True))
+    return 100 * both >= percent * (len(one) + len(two) - both)
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, spec: JoinSpec) -> DataFrame:
@@ -247,9 +313,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, spec: JoinSpec) -> DataFrame:
         for batch in batches:
             good = []
             for a, b, x, y in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), batch.column("text_a"), batch.column("text_b")):
-                one, two = get(a, x), get(b, y)
-                both = len(np.intersect1d(one, two, assume_unique=True))
-                good.append(100 * both >= spec.percent * (len(one) + len(two) - both))
+                good.append(alike(get(a, x), get(b, y), spec.percent))
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(good, pa.bool_()))
 
     left = texts.select(F.col("doc").alias("a"), F.col("packed").alias("text_a"))
@@ -279,11 +343,11 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
 
     1. Documents of equal sets form a class, represented by its smallest id, and count once.
     2. Classes meet in the leaves of the trees (``leaves``); all pairs of a leaf are compared
-       by their sketches, and those near enough are confirmed on full sets (``confirmed``).
-    3. First each document is confirmed with its best partner only. Pairs already joined by
-       other links need no confirming: further rounds go through the partners by falling rank
-       and confirm those in another component, until every candidate is confirmed, refused or
-       joined. So a group of copies costs about a pair per copy, and none is given up.
+       by their sketches. First each document is confirmed with its best partner only, on full
+       sets, which joins most of a group of copies at the cost of a pair per copy.
+    3. In leaves that still hold near enough documents of different components, those documents'
+       full sets are compared exhaustively, leaving out only pairs that links already join.
+       So no candidate is given up, and a leaf hands on fewer links than it has documents.
 
     component_id is the smallest doc_id reachable by links; kept: it is the document itself.
 
@@ -302,7 +366,7 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     members = checkpointed(leaves(classes.drop("set_id"), spec, n), n * spec.trees)
 
     # first each document's best partner of all leaves
-    first = checkpointed(candidate_pairs(members.withColumn("component", F.col("doc")), spec, 0, 1).where("a is not null"), n * spec.trees)
+    first = checkpointed(best_partners(members, spec), n * spec.trees)
     members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
     asked = members.select("doc").distinct()
     wanted = classes.join(asked, "doc", "left_semi").select("doc", F.col("tag").alias("own"))
@@ -310,25 +374,14 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     texts = packed.join(wanted.hint("shuffle_hash"), (packed["doc_id"] == wanted["doc"]) & (packed["tag"] == wanted["own"])).select("doc", "packed")
     texts = checkpointed(texts.dropDuplicates(["doc"]) if n != distinct else texts)
     pairs = first.groupBy("b").agg(F.max_by("a", F.struct("equal", -F.col("a"))).alias("a"))
-    # a pair is read with two texts: more and smaller parts than its rows would need
     links = checkpointed(confirmed(pairs, texts, spec))
     components = connected_components(links, n)
-    low, high, rest = 0, 2, members
-    while True:
-        labelled = rest.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-        found = checkpointed(candidate_pairs(labelled, spec, low, high), n * spec.trees)
-        pairs = found.where("a is not null").select("a", "b").distinct()
-        asked = pairs.count()
-        if asked:
-            # only the texts asked for move
-            few = pairs.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
-            few = F.broadcast(few) if asked <= MOST_BROADCAST else few
-            links = checkpointed(links.unionByName(confirmed(pairs, texts.join(few, "doc", "left_semi"), spec)))
-            components = connected_components(links, n)
-        if high >= spec.leaf or found.where("a is null").isEmpty():
-            break
-        rest = checkpointed(rest.join(found.where("a is null").select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
-        low, high = high, min(4 * high, spec.leaf)
+    # then whatever is near enough and not yet in one component, inside the leaves
+    labelled = members.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
+    rest = checkpointed(open_members(labelled, spec), n * spec.trees)
+    more = checkpointed(links_in_leaves(rest.join(texts, "doc"), spec), n)
+    if not more.isEmpty():
+        components = connected_components(links.unionByName(more), n)
     classed = classes.select("set_id", "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left")
     classed = classed.select("set_id", F.coalesce("component", "doc").alias("component_id"))
     # a hot class has many rows on the left, one on the right: AQE splits it
