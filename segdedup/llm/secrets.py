@@ -43,13 +43,13 @@ def entropy_spans(s: str, window: int = WINDOW) -> Iterator[tuple[int, int]]:
     counts: dict[str, int] = {}
     total, start, end = 0.0, -1, -1
     for i, c in enumerate(s):
-        n = counts.get(c, 0)
-        counts[c] = n + 1
-        total += term[n + 1] - term[n]
         if i >= window:
             n = counts[old := s[i - window]]
             counts[old] = n - 1
             total += term[n - 1] - term[n]
+        n = counts.get(c, 0)
+        counts[c] = n + 1
+        total += term[n + 1] - term[n]
         if i >= window - 1 and math.log2(window) - total / window >= least - 1e-9:
             first = i - window + 1
             if start >= 0 and first > end:
