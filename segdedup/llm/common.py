@@ -22,7 +22,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def checkpointed(df: DataFrame, rows: int | None = None) -> DataFrame:
+def checkpointed(df: DataFrame, rows: int | None = None, per_file: int = ROWS_PER_FILE) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
 
     ``rows``: about how many there are at most, where that is known; then they are written to
@@ -41,7 +41,7 @@ def checkpointed(df: DataFrame, rows: int | None = None) -> DataFrame:
     before = conf.get(_TIDY, "false")
     conf.set(_TIDY, "true")
     try:
-        whole = df.select("*") if rows is None else df.coalesce(max(1, -(-rows // ROWS_PER_FILE)))
+        whole = df.select("*") if rows is None else df.coalesce(max(1, -(-rows // per_file)))
         return whole.checkpoint(eager=True)
     finally:
         conf.set(_TIDY, before)

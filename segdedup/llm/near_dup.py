@@ -16,6 +16,8 @@ from segdedup.llm.common import Powers, checkpointed, connected_components, mix,
 _SHINGLE = Powers(0xE7037ED1A0B428DB)
 #: Text bytes whose sets a task holds at once.
 GATHER_BYTES = 3 << 20
+#: Rows that a task compares at least, by sketches and by full sets.
+SKETCHES_PER_FILE, SETS_PER_FILE = 20_000, 2_000
 #: Ids (8 bytes each) of rows to drop up to which they are sent to all tasks; more are joined by shuffle.
 MOST_IDS = 1_000_000
 
@@ -366,7 +368,7 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     members = checkpointed(leaves(classes.drop("set_id"), spec, n), n * spec.trees)
 
     # first each document's best partner of all leaves
-    first = checkpointed(best_partners(members, spec), n * spec.trees)
+    first = checkpointed(best_partners(members, spec), n * spec.trees, SKETCHES_PER_FILE)
     members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
     asked = members.select("doc").distinct()
     wanted = classes.join(asked, "doc", "left_semi").select("doc", F.col("tag").alias("own"))
@@ -378,8 +380,8 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     components = connected_components(links, n)
     # then whatever is near enough and not yet in one component, inside the leaves
     labelled = members.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-    rest = checkpointed(open_members(labelled, spec), n * spec.trees)
-    more = checkpointed(links_in_leaves(rest.join(texts, "doc"), spec), n)
+    rest = checkpointed(open_members(labelled, spec), n * spec.trees, SKETCHES_PER_FILE)
+    more = checkpointed(links_in_leaves(rest.join(texts, "doc"), spec), rest.count(), SETS_PER_FILE)
     if not more.isEmpty():
         components = connected_components(links.unionByName(more), n)
     classed = classes.select("set_id", "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left")
