@@ -146,9 +146,11 @@ def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> DataFrame:
         # the path chooses the coordinates, the same ones for all documents of a node
         share = int(1000 * (100 / spec.percent - 1))
         more = (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share).cast("int")
+        # the tokens join the rows of large nodes once and then go along
+        large = large.join(classes.select("doc", "tokens"), "doc") if level == 0 else large
         branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
         place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
-        nodes = branch.join(classes.select("doc", "tokens"), "doc").select("doc", F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
+        nodes = branch.select("doc", "tokens", F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
     return done.join(classes.select("doc", "sketch"), "doc")
 
 
