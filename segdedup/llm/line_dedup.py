@@ -15,6 +15,8 @@ LEAST_WORDS = 4
 BAND = 0.2
 #: Registers of a line's sketch: 2 ** this, a standard error of about 3 %.
 LG_REGISTERS = 10
+#: Keys near the threshold (8 bytes each) up to which they are sent to all tasks; more are joined by shuffle.
+MOST_UNSURE = 200_000
 #: Up to so many keys are put into the plan as a set (8 bytes each); more are joined.
 MOST_LITERALS = 10_000
 
@@ -42,8 +44,10 @@ def shared_lines(docs: DataFrame, text: str = "text", site: str = "source", site
     near = F.col("sites") <= sites * (1 + band)
     sure = spread.where(~near)
     unsure = spread.where(near).select("line_key")
-    if unsure.isEmpty():
+    few = unsure.count()
+    if few == 0:
         return sure
+    unsure = F.broadcast(unsure) if few <= MOST_UNSURE else unsure
     exact = lines.join(unsure, "line_key", "left_semi").distinct().groupBy("line_key").agg(F.count("*").alias("sites"))
     return sure.unionByName(exact.where(F.col("sites") >= sites))
 
