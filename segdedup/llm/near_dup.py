@@ -18,6 +18,8 @@ _SHINGLE = Powers(0xE7037ED1A0B428DB)
 GATHER_BYTES = 3 << 20
 #: Rows that a task compares at least, by sketches and by full sets.
 SKETCHES_PER_FILE, SETS_PER_FILE = 20_000, 2_000
+#: Documents, and shingles of documents, in a block of a node that is compared block by block.
+BLOCK_DOCS, BLOCK_SHINGLES = 1024, 2_000_000
 #: Ids (8 bytes each) of rows to drop up to which they are sent to all tasks; more are joined by shuffle.
 MOST_IDS = 1_000_000
 
@@ -30,8 +32,8 @@ class JoinSpec:
     from one coordinate each, so a pair of similarity s is missed at the root of all with
     probability (1 - s) ** trees. Nodes over ``leaf`` documents branch again by coordinates that
     the path chooses, 100 / percent of them on average, down to ``depth``; what stays larger
-    (documents alike in all that was asked) is split into blocks of ``leaf``, differently in each
-    tree. ``slack``: standard deviations that the share of equal tokens may fall below the
+    (documents alike in all that was asked) meets in blocks of ``leaf`` first, drawn anew in each
+    tree, and then, but for what is linked by now, as a whole (``links_in_large``). ``slack``: standard deviations that the share of equal tokens may fall below the
     threshold before a pair is not confirmed.
     """
 
@@ -123,14 +125,14 @@ def _token(tokens, at):
     return F.substring(tokens, at * 4 + 1, F.lit(4))
 
 
-def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> DataFrame:
-    """(leaf, doc, sketch): the documents of every node that is small enough to compare.
+def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> tuple[DataFrame, DataFrame | None]:
+    """(leaf, doc, sketch): the documents of every node that is small enough to compare, and blocks of the others.
 
-    rows: about how many classes there are.
+    The second frame has (node, doc) of these others, or is None. rows: about how many classes there are.
     """
     start = [F.xxhash64(F.lit(spec.seed), F.lit(t), _token(F.col("tokens"), F.lit(t % spec.coordinates))) for t in range(spec.trees)]
     nodes = classes.select("doc", F.explode(F.array(*start)).alias("node"))
-    done = None
+    done = rest = None
     for level in range(spec.depth + 1):
         sizes = nodes.groupBy("node").agg(F.count("*").alias("size")).where("size > 1")
         sized = checkpointed(nodes.join(sizes, "node"), rows * spec.trees)
@@ -142,6 +144,7 @@ def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> DataFrame:
         if level == spec.depth:
             block = F.pmod(F.xxhash64("doc", "node"), F.ceil(F.col("size") / spec.leaf))
             done = done.unionByName(large.select(F.xxhash64("node", block).alias("leaf"), "doc"))
+            rest = large.select("node", "doc").distinct()
             break
         # the path chooses the coordinates, the same ones for all documents of a node
         share = int(1000 * (100 / spec.percent - 1))
@@ -151,7 +154,7 @@ def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> DataFrame:
         branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
         place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
         nodes = branch.select("doc", "tokens", F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
-    return done.join(classes.select("doc", "sketch"), "doc")
+    return done.join(classes.select("doc", "sketch"), "doc"), rest
 
 
 def _near_in_groups(starts: np.ndarray, sketch: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -195,7 +198,7 @@ def _in_leaves(batches: Iterator[pa.RecordBatch], function) -> Iterator[pa.Recor
             whole = whole.filter(pa.array(np.append(True, (leaf[1:] != leaf[:-1]) | (doc[1:] != doc[:-1]))))
             leaf = whole["leaf"].to_numpy()
             starts = np.flatnonzero(np.append(True, leaf[1:] != leaf[:-1]))
-            sketch = np.frombuffer(b"".join(whole["sketch"].to_pylist()), np.uint8).reshape(len(leaf), -1)
+            sketch = np.frombuffer(b"".join(whole["sketch"].to_pylist()), np.uint8).reshape(len(leaf), -1) if "sketch" in whole.column_names else None
             yield from function(whole, starts, sketch)
 
     held: list[pa.RecordBatch] = []
@@ -293,6 +296,82 @@ def links_in_leaves(members: DataFrame, spec: JoinSpec) -> DataFrame:
     return ordered.mapInArrow(run, "a long, b long")
 
 
+def block_pairs(large: DataFrame) -> DataFrame:
+    """(leaf, doc, component, asks): (node, doc, component, n_shingles) dealt to pairs of blocks.
+
+    Documents of a node's largest component need not meet one another. They form blocks that
+    answer; the others form blocks that ask, and each of these meets itself and every other
+    block. So every two documents of different components meet, and a node of one component
+    sends no row.
+    """
+    parts = large.groupBy("node", "component").agg(F.count("*").alias("docs"), F.sum("n_shingles").alias("shingles"))
+    need = lambda docs, shingles: F.ceil(F.greatest(docs / BLOCK_DOCS, shingles / BLOCK_SHINGLES))
+    main = F.max(F.struct("docs", F.col("component").alias("main"), "shingles")).alias("m")
+    nodes = parts.groupBy("node").agg(main, F.sum("docs").alias("docs"), F.sum("shingles").alias("shingles")).where("docs > m.docs")
+    n_answer = need(F.col("m.docs"), F.col("m.shingles"))
+    n_ask = need(F.col("docs") - F.col("m.docs"), F.col("shingles") - F.col("m.shingles"))
+    nodes = nodes.select("node", "m.main", n_answer.alias("n_answer"), n_ask.alias("n_ask"))
+    rows = large.join(nodes, "node").withColumn("ask", F.col("component") != F.col("main"))
+    own = F.pmod(F.xxhash64("doc", "node"), F.when(F.col("ask"), F.col("n_ask")).otherwise(F.col("n_answer")))
+    rows = rows.withColumn("own", own)
+    asked = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_ask") - 1), lambda i: F.struct(F.least(i, F.col("own")).alias("one"), F.greatest(i, F.col("own")).alias("two"), F.lit(True).alias("both"), (i >= F.col("own")).alias("asks")))
+    answered = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_answer") - 1), lambda i: F.struct(F.col("own").alias("one"), i.alias("two"), F.lit(False).alias("both"), F.lit(True).alias("asks")))
+    answers = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_ask") - 1), lambda i: F.struct(i.alias("one"), F.col("own").alias("two"), F.lit(False).alias("both"), F.lit(False).alias("asks")))
+    dealt = rows.select("node", "doc", "component", F.explode(F.when(F.col("ask"), F.concat(asked, answered)).otherwise(answers)).alias("p"))
+    return dealt.select(F.xxhash64("node", "p.one", "p.two", "p.both").alias("leaf"), "doc", "component", "p.asks")
+
+
+def links_in_large(members: DataFrame, spec: JoinSpec) -> DataFrame:
+    """(a, b): links between components in (leaf, doc, component, asks, packed), exact.
+
+    In a leaf every document that asks is compared with all others by full sets; of its links
+    those are left out that earlier ones already join.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        expand = zstandard.ZstdDecompressor().decompress
+
+        def linked(rows: pa.Table, starts: np.ndarray, _) -> Iterator[pa.RecordBatch]:
+            out: list[tuple[int, int]] = []
+            for lo, hi in zip(starts, np.append(starts[1:], rows.num_rows)):
+                part = rows.slice(lo, hi - lo)
+                doc, asks = part["doc"].to_numpy(), part["asks"].to_numpy(zero_copy_only=False)
+                _, label = np.unique(part["component"].to_numpy(), return_inverse=True)
+                sets = [shingle_set(expand(p.as_py()), spec.shingle) for p in part["packed"]]
+                sizes = np.array([len(s) for s in sets])
+                _, ids = np.unique(np.concatenate(sets), return_inverse=True)
+                begin = np.cumsum(np.append(0, sizes[:-1]))
+                mark = np.zeros(ids.max() + 1, np.int32)
+                if asks.all():
+                    answers, at, first = np.arange(len(doc)), ids, begin
+                else:
+                    answers = np.flatnonzero(~asks)
+                    at = ids[np.repeat(~asks, sizes)]
+                    first = np.cumsum(np.append(0, sizes[answers][:-1]))
+                for x in np.flatnonzero(asks):
+                    apart = label[answers] != label[x]
+                    if not apart.any():
+                        continue
+                    own = ids[begin[x] : begin[x] + sizes[x]]
+                    mark[own] = 1
+                    both = np.add.reduceat(mark[at], first)
+                    mark[own] = 0
+                    link = apart & (100 * both >= spec.percent * (sizes[x] + sizes[answers] - both))
+                    for y in answers[link]:
+                        if label[x] != label[y]:
+                            label[label == label[y]] = label[x]
+                            out.append((int(doc[x]), int(doc[y])))
+            columns = list(zip(*out)) or [(), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
+
+        return _in_leaves(batches, linked)
+
+    ordered = members.select("leaf", "doc", "component", "asks", "packed").repartition("leaf").sortWithinPartitions("leaf", "doc")
+    return ordered.mapInArrow(run, "a long, b long")
+
+
 def alike(one: np.ndarray, two: np.ndarray, percent: int) -> bool:
     both = len(np.intersect1d(one, two, assume_unique=True))
     return 100 * both >= percent * (len(one) + len(two) - both)
@@ -352,6 +431,8 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     3. In leaves that still hold near enough documents of different components, those documents'
        full sets are compared exhaustively, leaving out only pairs that links already join.
        So no candidate is given up, and a leaf hands on fewer links than it has documents.
+    4. In nodes that stayed large, documents of different components are compared by full sets,
+       each block against every other (``block_pairs``).
 
     component_id is the smallest doc_id reachable by links; kept: it is the document itself.
 
@@ -366,13 +447,15 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     if n != distinct:
         named = checkpointed(named.groupBy("doc_id").agg(F.min(F.struct("tag", "n_shingles", "set_id", "tokens", "sketch")).alias("r")).select("doc_id", "r.*"))
     full = named.where("n_shingles > 0")
-    classes = checkpointed(full.groupBy("set_id").agg(F.min("doc_id").alias("doc"), F.min_by(F.struct("tag", "tokens", "sketch"), "doc_id").alias("r")).select("set_id", "doc", "r.*"))
-    members = checkpointed(leaves(classes.drop("set_id"), spec, n), n * spec.trees)
+    classes = checkpointed(full.groupBy("set_id").agg(F.min("doc_id").alias("doc"), F.min_by(F.struct("tag", "n_shingles", "tokens", "sketch"), "doc_id").alias("r")).select("set_id", "doc", "r.*"))
+    members, large = leaves(classes.drop("set_id"), spec, n)
+    members = checkpointed(members, n * spec.trees)
 
     # first each document's best partner of all leaves
     first = checkpointed(best_partners(members, spec), n * spec.trees, SKETCHES_PER_FILE)
     members = checkpointed(members.join(first.select("leaf").distinct(), "leaf", "left_semi"), n * spec.trees)
     asked = members.select("doc").distinct()
+    asked = asked if large is None else asked.union(large.select("doc")).distinct()
     wanted = classes.join(asked, "doc", "left_semi").select("doc", F.col("tag").alias("own"))
     packed = _squeezed(docs)
     texts = packed.join(wanted.hint("shuffle_hash"), (packed["doc_id"] == wanted["doc"]) & (packed["tag"] == wanted["own"])).select("doc", "packed")
@@ -385,7 +468,14 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     rest = checkpointed(open_members(labelled, spec), n * spec.trees, SKETCHES_PER_FILE)
     more = checkpointed(links_in_leaves(rest.join(texts, "doc"), spec), rest.count(), SETS_PER_FILE)
     if not more.isEmpty():
-        components = connected_components(links.unionByName(more), n)
+        links = links.unionByName(more)
+        components = connected_components(links, n)
+    if large is not None:
+        labelled = large.join(classes.select("doc", "n_shingles"), "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
+        met = checkpointed(block_pairs(labelled), n)
+        if not met.isEmpty():
+            links = links.unionByName(checkpointed(links_in_large(met.join(texts, "doc"), spec), met.count(), SETS_PER_FILE))
+            components = connected_components(links, n)
     classed = classes.select("set_id", "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left")
     classed = classed.select("set_id", F.coalesce("component", "doc").alias("component_id"))
     # a hot class has many rows on the left, one on the right: AQE splits it

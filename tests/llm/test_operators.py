@@ -341,6 +341,21 @@ def test_a_large_group_of_near_copies(spark):
     assert got == brute.components(list(enumerate(out)), 3, 85)
 
 
+def test_a_hub_of_thousands_of_copies(spark):
+    """Copies that are alike to the original and not to one another, at the default leaf and depth."""
+    r = random.Random(11)
+    base = [f"w{i}" for i in range(200)]
+    out = [" ".join(base)]
+    for i in range(4000):
+        words = list(base)
+        for at in r.sample(range(3, 197, 3), 5):
+            words[at] = f"x{i}y{at}"
+        out.append(" ".join(words))
+    kept = near_dup.near_duplicates(frame(spark, out), near_dup.JoinSpec(shingle=3, percent=85)).where("kept").count()
+    # what no tree brings together stays apart
+    assert kept <= 1 + 0.005 * 4000
+
+
 def test_one_of_each(spark, texts):
     df = frame(spark, texts)
     rows = spark.createDataFrame([(3, texts[3], "en", "s", 1), (None, texts[3], "en", "s", 1)], DOC)
