@@ -108,13 +108,56 @@ def _letters(hexes: Column) -> Column:
     return F.translate(hexes, "0123456789abcdef", "bcdfghklmnprstvz")
 
 
-def _surname(value: Column, key: str, tweak: Column, syllables: list[str]) -> Column:
-    hexes = F.split(_digest(key, F.lit("surname"), tweak, value, size=6), "")
-    made = F.array_join(F.transform(hexes, lambda h: F.element_at(F.array(*map(F.lit, syllables)), F.conv(h, 16, 10).cast("int") + 1)), "")
-    return F.initcap(made)
+def _syllables(hexes: Column, cyrillic: Column) -> Column:
+    def made(syllables: list[str]) -> Column:
+        return F.array_join(F.transform(F.split(hexes, ""), lambda h: F.element_at(F.array(*map(F.lit, syllables)), F.conv(h, 16, 10).cast("int") + 1)), "")
 
+    return F.when(cyrillic, made(CYRILLIC)).otherwise(made(LATIN))
 
-def surrogate(value: Column, attempt: Column, key: str) -> Column:
+
+def _tweak(kind: Column, attempt: Column) -> Column:
+    return F.concat(kind, F.lit(":"), attempt.cast("string"))
+
+
+def _surname(name: Column, cyrillic: Column, attempt: Column, key: str) -> Column:
+    return F.initcap(_syllables(_digest(key, F.lit("surname"), _tweak(F.lit("person"), attempt), name, size=6), cyrillic))
+
+
+def _given(name: Column, female: Column, cyrillic: Column, attempt: Column, key: str) -> Column:
+    """A name of the pool; at further attempts one with syllables after it, of 16 ** 6."""
+    hexes = _digest(key, F.lit("given"), _tweak(F.lit("person"), attempt), name, size=6)
+    pick = F.conv(F.substring(hexes, 1, 1), 16, 10).cast("int") + 1
+    given = F.lit("")
+    for (gender, script), pool in GIVEN.items():
+        given = F.when((female == F.lit(gender == "f")) & (cyrillic == F.lit(script == "cyrillic")), F.element_at(F.array(*map(F.lit, pool)), pick)).otherwise(given)
+    return F.when(attempt > 0, F.concat(given, _syllables(F.substring(hexes, 2, 5), cyrillic))).otherwise(given)
+
+
+def _female(value: Column) -> Column:
+    return value.rlike(FEMALE)
+
+
+def _cyrillic(value: Column) -> Column:
+    return value.rlike(r"\p{IsCyrillic}")
+
+
+def _surname_part(value: Column) -> Column:
+    """What has the attempt of a person's surname, whoever bears it."""
+    return F.concat(F.lit("surname\x1f"), _cyrillic(value).cast("string"), F.lit("\x1f"), F.element_at(F.split(value, " "), -1))
+
+
+def _given_part(value: Column) -> Column:
+    """What has the attempt of a person's given name: gender, given name and surname."""
+    return F.concat(F.lit("given\x1f"), _female(value).cast("string"), F.lit("\x1f"), _cyrillic(value).cast("string"), F.lit("\x1f"), F.substring_index(value, " ", -2))
+
+
+def parts(value: Column) -> Column:
+    """The keys under which a canonical entity's attempts are known: itself, or a person's names."""
+    person = F.when(F.size(F.split(value, " ")) > 2, F.array(_surname_part(value), _given_part(value))).otherwise(F.array(_surname_part(value)))
+    return F.when(kind_of(value) == "person", person).otherwise(F.array(value))
+
+
+def surrogate(value: Column, attempt: Column, key: str, surname_attempt: Column | None = None) -> Column:
     """The replacement of a detected entity.
 
     Numbers (phone, social, card) keep their separators and country code and pass through a
@@ -123,9 +166,10 @@ def surrogate(value: Column, attempt: Column, key: str) -> Column:
     numbers of one format never meet. An email gets 14 letters from 56 bits of a hash, as many
     further digits as the old local part, and a domain by the old domain. A person keeps the
     title; the given name is replaced by one of the same gender and script and the surname by
-    one of the same script, each by itself, so mentions with and without given name agree.
+    one of the same script, each by itself and with its own attempt (``attempt`` is the given
+    name's), so mentions with and without given name agree.
     """
-    tweak = F.concat(kind_of(value), F.lit(":"), attempt.cast("string"))
+    tweak = _tweak(kind_of(value), attempt)
     digits = F.regexp_replace(value, "[^0-9]", "")
     country = F.length(F.regexp_replace(F.regexp_extract(value, r"^(\+[0-9]{1,3})(?=[ (-])", 1), "[^0-9]", ""))
     phone = let(F.struct(digits.alias("d"), country.alias("c"), tweak.alias("t")), lambda v: _poured(value, let(F.substring(v["d"], v["c"] + 1, F.length(v["d"])), lambda d: _digits(d, key, v["t"])), v["c"]))
@@ -150,12 +194,9 @@ def surrogate(value: Column, attempt: Column, key: str) -> Column:
     email = F.concat(_letters(_digest(key, tweak, low, size=14)), tail, F.lit("@"), _letters(_digest(key, F.lit("domain"), domain, size=8)), F.lit(".example."), F.substring_index(domain, ".", -1))
     email = F.when(value == F.upper(value), F.upper(email)).otherwise(email)
     names = F.split(value, " ")
-    female, cyrillic = value.rlike(FEMALE), value.rlike(r"\p{IsCyrillic}")
-    pick = F.conv(_digest(key, F.lit("given"), tweak, F.element_at(names, 2), size=1), 16, 10).cast("int") + 1
-    given = F.lit("")
-    for (gender, script), pool in GIVEN.items():
-        given = F.when((female == F.lit(gender == "f")) & (cyrillic == F.lit(script == "cyrillic")), F.element_at(F.array(*map(F.lit, pool)), pick)).otherwise(given)
-    surname = F.when(cyrillic, _surname(F.element_at(names, -1), key, tweak, CYRILLIC)).otherwise(_surname(F.element_at(names, -1), key, tweak, LATIN))
+    cyrillic = _cyrillic(value)
+    given = _given(F.element_at(names, 2), _female(value), cyrillic, attempt, key)
+    surname = _surname(F.element_at(names, -1), cyrillic, F.lit(0) if surname_attempt is None else surname_attempt, key)
     person = F.when(F.size(names) > 2, F.concat_ws(" ", F.element_at(names, 1), given, surname)).otherwise(F.concat_ws(" ", F.element_at(names, 1), surname))
     kind = kind_of(value)
     return F.when(kind == "email", email).when(kind == "address", address).when(kind == "phone", phone).when(kind == "social", social).when(kind == "card", card).otherwise(person)
@@ -167,27 +208,40 @@ def mentions(text: Column) -> Column:
 
 
 def changed_attempts(docs: DataFrame, key: str, text: str = "text", most: int = 20) -> DataFrame:
-    """(entity, attempt) of the entities whose first surrogate would clash.
+    """(entity, attempt) of the entities (``parts`` of them) whose first surrogate would clash.
 
     A surrogate clashes if another entity has it too (all but the smallest entity move on) or
     if it is itself an entity of the corpus. Each round gives the clashing ones the next
-    attempt, which changes the permutation or hash, until none is left.
+    attempt, which changes the permutation or hash, until none is left. Persons are told apart
+    by their parts: surnames of a script get different surrogates that are no surnames of the
+    corpus, and given names of a gender under one surname get different ones. So a whole person
+    meets no other, and a clash of given names leaves the surname alone.
     """
-    all_of = docs.select(F.explode(mentions(F.col(text))).alias("value")).select(canonical(F.col("value")).alias("entity")).distinct()
-    now = checkpointed(all_of.withColumn("attempt", F.lit(0)))
-    known = now.select(F.lower("entity").alias("shape")).distinct()
+    all_of = checkpointed(docs.select(F.explode(mentions(F.col(text))).alias("value")).select(canonical(F.col("value")).alias("value")).distinct())
+    value = F.col("value")
+    named = all_of.select("value", F.explode(parts(value)).alias("entity"), F.split("value", " ").alias("names"))
+    of = F.when(F.startswith("entity", F.lit("surname\x1f")), "surname").when(F.startswith("entity", F.lit("given\x1f")), "given").otherwise("whole")
+    # under one surname for a given name, among all of its script for a surname
+    scope = F.when(of == "given", F.substring_index("entity", " ", -1)).otherwise("")
+    scope = F.concat_ws("\x1f", of, F.when(of != "whole", _cyrillic(value).cast("string")), F.when(of == "given", _female(value).cast("string")), scope)
+    name = F.when(of == "surname", F.element_at("names", -1)).when(of == "given", F.try_element_at("names", F.lit(2))).otherwise(value)
+    named = named.select("entity", of.alias("of"), scope.alias("scope"), name.alias("name"), _female(value).alias("female"), _cyrillic(value).alias("cyrillic")).dropDuplicates(["entity"])
+    now = checkpointed(named.withColumn("attempt", F.lit(0)))
+    real = now.where("of = 'surname'").select("scope", F.lower("name").alias("shape"))
+    known = checkpointed(real.union(all_of.select(F.lit("whole\x1f").alias("scope"), F.lower("value").alias("shape"))).distinct())
+    name, attempt = F.col("name"), F.col("attempt")
+    of_names = F.when(F.col("of") == "surname", _surname(name, F.col("cyrillic"), attempt, key)).otherwise(_given(name, F.col("female"), F.col("cyrillic"), attempt, key))
     for _ in range(most):
-        # names share surnames and given names on purpose: whole persons may not meet
-        made = now.withColumn("made", surrogate(F.col("entity"), F.col("attempt"), key))
-        keyed = made.withColumn("shape", F.lower("made"))
-        first = keyed.groupBy("shape").agg(F.min("entity").alias("first"), F.count("*").alias("n")).where("n > 1").select("shape", "first")
-        twice = keyed.join(first, "shape").where("entity != first").select("entity")
-        real = keyed.join(known, "shape", "left_semi").select("entity")
+        made = now.where("of = 'whole'").withColumn("made", surrogate(name, attempt, key)).unionByName(now.where("of != 'whole'").withColumn("made", of_names))
+        keyed = made.select("entity", "scope", F.lower("made").alias("shape"))
+        first = keyed.groupBy("scope", "shape").agg(F.min("entity").alias("first"), F.count("*").alias("n")).where("n > 1").select("scope", "shape", "first")
+        twice = keyed.join(first, ["scope", "shape"]).where("entity != first").select("entity")
+        real = keyed.join(known, ["scope", "shape"], "left_semi").select("entity")
         clash = twice.union(real).distinct()
         moved = now.join(clash.withColumn("move", F.lit(1)), "entity", "left")
-        after = checkpointed(moved.select("entity", (F.col("attempt") + F.coalesce("move", F.lit(0))).alias("attempt")))
+        after = checkpointed(moved.withColumn("attempt", F.col("attempt") + F.coalesce("move", F.lit(0))).drop("move"))
         if after.agg(F.sum("attempt")).first()[0] == now.agg(F.sum("attempt")).first()[0]:
-            return now.where("attempt > 0")
+            return now.where("attempt > 0").select("entity", "attempt")
         now = after
     raise RuntimeError(f"surrogates still clash after {most} attempts")
 
@@ -206,16 +260,17 @@ def replace_entities(docs: DataFrame, key: str, text: str = "text") -> DataFrame
     found = mentions(F.col(text))
     moved = changed_attempts(docs, key, text)
     marked = docs.withColumn("__found", found)
-    attempt = lambda m: F.lit(0)
+    attempt = lambda part: F.lit(0)
     clashing = not moved.isEmpty()
     if clashing:
         marks = {"__mark": F.xxhash64(text), "__mark2": F.crc32(F.col(text).cast("binary"))}
         marked = marked.withColumns(marks)
-        own = marked.select("__mark", "__mark2", F.explode("__found").alias("value")).select("__mark", "__mark2", canonical(F.col("value")).alias("entity")).distinct()
+        own = marked.select("__mark", "__mark2", F.explode("__found").alias("value")).select("__mark", "__mark2", F.explode(parts(canonical(F.col("value")))).alias("entity")).distinct()
         own = own.join(moved, "entity").groupBy("__mark", "__mark2").agg(F.map_from_entries(F.collect_list(F.struct("entity", "attempt"))).alias("__moved"))
         marked = marked.join(own, ["__mark", "__mark2"], "left").drop("__mark", "__mark2")
-        attempt = lambda m: F.coalesce(F.element_at("__moved", canonical(m)), F.lit(0))
-    new = F.transform("__found", lambda m: surrogate(m, attempt(m), key))
+        attempt = lambda part: F.coalesce(F.element_at("__moved", part), F.lit(0))
+    whole = lambda m: attempt(F.when(kind_of(m) == "person", _given_part(m)).otherwise(canonical(m)))
+    new = F.transform("__found", lambda m: surrogate(m, whole(m), key, attempt(_surname_part(m))))
     between = F.split(F.col(text), ENTITY, -1)
     rebuilt = F.concat(F.element_at(between, 1), F.array_join(F.zip_with(new, F.slice(between, 2, F.greatest(F.size(between), F.lit(1))), lambda a, b: F.concat(a, b)), ""))
     marked = marked.withColumn("n_entities", F.size("__found").cast("long"))

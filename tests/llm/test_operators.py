@@ -252,6 +252,12 @@ def test_surrogates_stay_distinct(spark):
     assert len(set(new)) == len(names)
 
 
+def test_many_given_names_of_one_surname(spark):
+    names = [f"Mr. {chr(65 + i)}{chr(97 + j)}x Stone" for i in range(25) for j in range(20)] + ["Mr. Stone"]
+    new = [r.text for r in pii.replace_entities(frame(spark, names), "k").orderBy("doc_id").collect()]
+    assert len(set(new)) == len(names) and {n.split(" ")[-1] for n in new} == {new[-1].split(" ")[1]} != {"Stone"}
+
+
 # ----------------------------------------------------------------- repeated passages
 
 
