@@ -69,7 +69,7 @@ def exp_locality_m3(spark, d):
 
 @query()
 def exp_locality_server(spark, d):
-    return _locality(spark, d, server_lines, (16, 32, 64))
+    return _locality(spark, d, server_lines, MEANS)
 
 
 # ----------------------------------------------------------------- sampled choice

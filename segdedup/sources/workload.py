@@ -90,30 +90,48 @@ def natural(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docs.join(F.broadcast(names), "source").select("stream_seq", F.col("source").alias("machine"), F.lit(0).alias("day"), F.lit("full").alias("kind"), F.col("doc_id").alias("file_no"), F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("payload"))
 
 
+#: Tables of the server's database: the key that orders the rows, and the date from which a row is there, if any.
+DATABASE = {"orders": ("o_orderkey", "o_orderdate"), "lineitem": ("l_orderkey", "l_shipdate"), "customer": ("c_custkey", None), "part": ("p_partkey", None), "supplier": ("s_suppkey", None)}
+
+
+def _table_states(spark: SparkSession, sf_dir: str, name: str, days: int) -> DataFrame:
+    """(day, number, content, new): a table's rows as text on each day that has them."""
+    key, date = DATABASE[name]
+    rows = load(spark, sf_dir, name)
+    plain = {"double": lambda c: c.cast("decimal(15,2)").cast("string"), "timestamp": lambda c: F.date_format(c, "yyyy-MM-dd"), "timestamp_ntz": lambda c: F.date_format(c, "yyyy-MM-dd")}
+    row = F.concat_ws("|", *(plain.get(kind, lambda c: c.cast("string"))(F.col(c)) for c, kind in rows.dtypes))
+    born = F.lit(0)
+    if date:
+        at = F.unix_micros(F.col(date).cast("timestamp"))
+        low, high = rows.select(at.alias("at")).agg(F.percentile_approx("at", 0.9), F.max("at")).first()
+        low, high = low or 0, high or 0
+        born = F.greatest(F.lit(0), F.ceil((at - F.lit(low)) / F.lit(max(1, high - low) / days))).cast("int")
+    marked = rows.select(F.col(key).cast("long").alias("number"), row.alias("row"), born.alias("born"))
+    later = F.sequence(F.lit(1), F.lit(days))
+    gone = F.try_element_at(F.filter(later, lambda d: dice(F.col("row"), ":del:", d) % 5000 == 0), F.lit(1))
+    touched = F.filter(later, lambda d: dice(F.col("row"), ":upd:", d) % 2000 == 0)
+    states = marked.withColumns({"gone": gone, "touched": touched}).withColumn("day", F.explode(F.sequence(F.lit(0), F.lit(days))))
+    states = states.where((F.col("born") <= F.col("day")) & (F.col("gone").isNull() | (F.col("gone") > F.col("day"))))
+    latest = F.array_max(F.filter("touched", lambda d: d <= F.col("day")))
+    text = F.when(latest.isNotNull(), F.concat(F.col("row"), F.lit("|u"), latest.cast("string"))).otherwise(F.col("row"))
+    return states.select("day", "number", F.concat(text, F.lit("\n")).alias("content"), ((F.col("born") == F.col("day")) | F.coalesce(latest == F.col("day"), F.lit(False))).alias("new"))
+
+
 def server(spark: SparkSession, sf_dir: str, days: int = 14) -> DataFrame:
     """Files of a database and mail server: fulls on days 0, 7, 14, incrementals between.
 
-    Orders up to the day's cutoff are the database, less hash-picked deletes, with hash-picked
-    price updates; a file is a day's portion of rows as text. Each message is stored once.
+    The database is the rows of five tables, up to the day's cutoff where they have a date,
+    less hash-picked deletes, with hash-picked updates; a file is a day's portion of a table's
+    rows as text, by key and then by text. Each message is stored once.
     """
-    orders = load(spark, sf_dir, "orders")
-    row = F.concat_ws("|", F.col("o_orderkey"), F.col("o_custkey"), F.col("o_orderstatus"), F.col("o_totalprice").cast("decimal(15,2)").cast("string"), F.date_format("o_orderdate", "yyyy-MM-dd"), F.col("o_orderpriority"))
-    marked = orders.select("o_orderkey", row.alias("row"), F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("at"))
-    low, high = marked.agg(F.percentile_approx("at", 0.9), F.max("at")).first()
-    born = F.greatest(F.lit(0), F.ceil((F.col("at") - F.lit(low)) / F.lit(max(1, (high or 0) - (low or 0)) / days))).cast("int")
-    day = F.explode(F.sequence(F.lit(0), F.lit(days)))
-    states = marked.withColumn("born", born).select("o_orderkey", "row", "born", day.alias("day")).where("born <= day")
-    gone = F.exists(F.sequence(F.lit(1), F.greatest(F.col("day"), F.lit(1))), lambda d: (d <= F.col("day")) & (dice(F.col("row"), ":del:", d) % 5000 == 0))
-    touched = F.filter(F.sequence(F.lit(1), F.greatest(F.col("day"), F.lit(1))), lambda d: (d <= F.col("day")) & (dice(F.col("row"), ":upd:", d) % 2000 == 0))
-    latest = F.try_element_at(touched, F.lit(-1))
-    text = F.when(F.size(touched) > 0, F.concat(F.col("row"), F.lit("|u"), latest.cast("string"))).otherwise(F.col("row"))
-    new = (F.col("born") == F.col("day")) | (latest == F.col("day"))
-    full = F.col("day") % 7 == 0
-    kept = states.where(~gone).withColumns({"line": text, "new": F.coalesce(new, F.lit(False))}).where(full | F.col("new"))
-    database = kept.select("day", F.lit(0).alias("part"), F.col("o_orderkey").alias("number"), F.concat("line", F.lit("\n")).alias("content"))
+    day, full = F.explode(F.sequence(F.lit(0), F.lit(days))), F.col("day") % 7 == 0
+    rows = None
+    for part, name in enumerate(DATABASE):
+        states = _table_states(spark, sf_dir, name, days).where(full | F.col("new")).select("day", F.lit(part).alias("part"), "number", "content")
+        rows = states if rows is None else rows.unionByName(states)
     talk = load(spark, sf_dir, "conversations").select((dice(F.col("conv_id"), ":", F.col("turn"), ":day") % (days + 1)).cast("int").alias("born"), (F.col("conv_id") * 1000 + F.col("turn")).alias("number"), F.concat(F.coalesce("text", F.lit("")), F.lit("\n")).alias("content"))
-    mail = talk.select("born", "number", "content", day.alias("day")).where((F.col("born") == F.col("day")) | (full & (F.col("born") <= F.col("day")))).select("day", F.lit(1).alias("part"), "number", "content")
-    rows = database.unionByName(mail)
+    mail = talk.select("born", "number", "content", day.alias("day")).where((F.col("born") == F.col("day")) | (full & (F.col("born") <= F.col("day")))).select("day", F.lit(len(DATABASE)).alias("part"), "number", "content")
+    rows = rows.unionByName(mail)
     # a file holds a hundred keys, so no group grows with the table
     blocks = rows.groupBy("day", "part", F.floor(F.col("number") / 100).alias("block")).agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("number", "content"))), lambda r: r["content"]), "").alias("content"))
     return blocks.select(F.col("day").alias("stream_seq"), F.lit("server").alias("machine"), "day", F.when(F.col("day") % 7 == 0, "full").otherwise("incr").alias("kind"), (F.col("part") * F.lit(1 << 40) + F.col("block")).alias("file_no"), F.encode("content", "UTF-8").alias("payload"))
