@@ -111,10 +111,10 @@ def segments(seg_chunks: DataFrame) -> DataFrame:
     return seg_chunks.groupBy("seg_id").agg(F.min("stream_seq").alias("stream_seq"), F.min("seg_no").alias("seg_no"), F.count("*").cast("int").alias("n_chunks"), F.sum("len").alias("bytes"), F.min("cut").alias("cut"))
 
 
-def boundary_overlap(a: DataFrame, b: DataFrame) -> DataFrame:
-    """For each segment of b the largest share of its bytes that one segment of a holds: (seg_id, overlap)."""
-    left = a.select(F.col("seg_id").alias("other"), "hash").distinct()
-    right = b.groupBy("seg_id", "hash").agg(F.sum("len").alias("len"))
-    shared = right.join(left, "hash").groupBy("seg_id", "other").agg(F.sum("len").alias("shared")).groupBy("seg_id").agg(F.max("shared").alias("shared"))
+def boundary_overlap(a: DataFrame, b: DataFrame, within: tuple[str, ...] = ()) -> DataFrame:
+    """For each segment of b the largest share of its bytes that one segment of a, equal in ``within``, holds: (seg_id, overlap)."""
+    left = a.select(*within, F.col("seg_id").alias("other"), "hash").distinct()
+    right = b.groupBy(*within, "seg_id", "hash").agg(F.sum("len").alias("len"))
+    shared = right.join(left, [*within, "hash"]).groupBy("seg_id", "other").agg(F.sum("len").alias("shared")).groupBy("seg_id").agg(F.max("shared").alias("shared"))
     size = right.groupBy("seg_id").agg(F.sum("len").alias("bytes"))
     return size.join(shared, "seg_id", "left").select("seg_id", F.round(F.coalesce("shared", F.lit(0)) / F.col("bytes"), 6).alias("overlap"))

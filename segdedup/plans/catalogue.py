@@ -165,12 +165,12 @@ def segment_stats(spark, d):
 
 @query()
 def boundary_overlap(spark, d):
-    """Mean overlap of the shifted stream's segments with the plain one's, fixed and variable cuts."""
+    """Mean overlap of the shifted streams' segments with the plain one's of their source, fixed and variable cuts."""
     chunks = checkpointed(chunking.cdc_chunk(workload.prefix_shift(spark, d, 4096), CutSpec.from_mean(64)))
     out = None
     for method, cut in (("fixed", segmentation.segment_fixed(chunks, 8192)), ("variable", segmentation.segment_variable(chunks, CutSpec.from_mean(128)))):
-        cut = checkpointed(cut)
-        overlap = segmentation.boundary_overlap(cut.where("stream_seq = 0"), cut.where("stream_seq = 1"))
+        cut = checkpointed(cut.withColumn("pair", F.floor(F.col("stream_seq") / 2)))
+        overlap = segmentation.boundary_overlap(cut.where("stream_seq % 2 = 0"), cut.where("stream_seq % 2 = 1"), ("pair",))
         row = overlap.agg(F.lit(method).alias("method"), F.count("*").alias("n_segments"), F.round(F.avg("overlap"), 6).alias("mean_overlap"))
         out = row if out is None else out.unionByName(row)
     return out

@@ -161,12 +161,14 @@ def control(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select(F.lit(0).alias("stream_seq"), F.lit("control").alias("machine"), F.lit(0).alias("day"), F.lit("full").alias("kind"), F.col("vec_id").alias("file_no"), F.encode(F.array_join(F.transform("embedding", lambda x: x.cast("string")), ","), "UTF-8").alias("payload"))
 
 
-def prefix_shift(spark: SparkSession, sf_dir: str, prefix: int, source: str = "src0") -> DataFrame:
-    """Two streams: a source's documents, and the same behind ``prefix`` further bytes."""
-    docs = load(spark, sf_dir, "documents").where(F.col("source") == source).select("doc_id", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("payload"))
-    ahead = docs.sparkSession.range(1).select(F.lit(1).alias("stream_seq"), F.lit(-1).cast("long").alias("file_no"), F.encode(F.substring(F.repeat(F.md5(F.lit("ahead").cast("binary")), prefix // 32 + 1), 1, prefix), "UTF-8").alias("payload"))
-    both = docs.select(F.explode(F.array(F.lit(0), F.lit(1))).alias("stream_seq"), F.col("doc_id").alias("file_no"), "payload")
-    return ahead.unionByName(both).select("stream_seq", F.lit(source).alias("machine"), F.lit(0).alias("day"), F.lit("full").alias("kind"), "file_no", "payload")
+def prefix_shift(spark: SparkSession, sf_dir: str, prefix: int) -> DataFrame:
+    """Two streams of each source: its documents, and the same behind ``prefix`` further bytes (the odd stream_seq)."""
+    docs = load(spark, sf_dir, "documents").select("doc_id", F.col("source").alias("machine"), F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("payload"))
+    names = docs.select("machine").distinct().withColumn("plain", 2 * (F.row_number().over(Window.orderBy("machine")) - 1))
+    ahead = names.select((F.col("plain") + 1).alias("stream_seq"), "machine", F.lit(-1).cast("long").alias("file_no"), F.encode(F.substring(F.repeat(F.md5(F.lit("ahead").cast("binary")), prefix // 32 + 1), 1, prefix), "UTF-8").alias("payload"))
+    own = docs.join(F.broadcast(names.withColumnRenamed("machine", "name")), F.col("machine").eqNullSafe(F.col("name")))
+    both = own.select(F.explode(F.array(F.col("plain"), F.col("plain") + 1)).alias("stream_seq"), "machine", F.col("doc_id").alias("file_no"), "payload")
+    return ahead.unionByName(both).select("stream_seq", "machine", F.lit(0).alias("day"), F.lit("full").alias("kind"), "file_no", "payload")
 
 
 def arrivals(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,3 +12,12 @@ def test_the_server_dumps_five_tables(spark, tiny):
     (n,) = last.agg(F.sum(F.size(F.split(F.decode("payload", "UTF-8"), "\n")) - 1)).first()
     rows = sum(load(spark, tiny, t).count() for t in ("orders", "lineitem", "customer", "part", "supplier"))
     assert 0.98 * rows <= n <= rows
+
+
+def test_every_source_is_shifted(spark, tiny):
+    sources = load(spark, tiny, "documents").select("source").distinct().count()
+    streams = {(r.machine, r.stream_seq) for r in workload.prefix_shift(spark, tiny, 4096).select("machine", "stream_seq").distinct().collect()}
+    assert len(streams) == len({s for _, s in streams}) == 2 * sources
+    found = {r["method"]: r for r in catalogue.QUERIES["boundary_overlap"](spark, tiny).collect()}
+    print(found)
+    assert all(r["n_segments"] >= sources for r in found.values())
