@@ -128,9 +128,9 @@ def exp_fixed_vs_variable(spark, d):
 
 @query()
 def exp_ram_model(spark, d):
-    """RAM per 100 TB by dedup factor: the sampled index at several rates, a Bloom filter at several chunk sizes."""
-    hooks_ = _grid(spark, d, (32,), show=(10,)).select(F.concat(F.lit("hooks 1/"), F.pow(F.lit(2), F.col("bits")).cast("int").cast("string")).alias("scheme"), F.round(F.lit(cost_model.hook_index_ram(4096, 1) / cost_model.GIB) / F.pow(F.lit(2.0), F.col("bits") + 4), 6).alias("ram_gib"), "df")
-    bloom = [baselines.exact_dedup(c.byte_chunks(spark, d, CutSpec.from_mean(mean))).select(F.lit(f"bloom {mean * 32} B").alias("scheme"), F.lit(round(cost_model.bloom_ram(mean * 32) / cost_model.GIB, 6)).alias("ram_gib"), F.col("exact_df").alias("df")) for mean in (128, 256, 512)]
+    """RAM per 100 TB by dedup factor: the sampled index at three segment sizes and five rates, a Bloom filter at four chunk sizes."""
+    hooks_ = _grid(spark, d, (16, 32, 64), bits=(1, 2, 3, 4, 5)).select(F.concat(F.lit("hooks 1/"), F.pow(F.lit(2), F.col("bits")).cast("int").cast("string"), F.lit(", segments of "), F.col("segment_mean").cast("string")).alias("scheme"), F.round(F.lit(cost_model.hook_index_ram(4096, 1) / cost_model.GIB) / F.pow(F.lit(2.0), F.col("bits") + 4), 6).alias("ram_gib"), "df")
+    bloom = [baselines.exact_dedup(c.byte_chunks(spark, d, CutSpec.from_mean(mean))).select(F.lit(f"bloom {mean * 32} B").alias("scheme"), F.lit(round(cost_model.bloom_ram(mean * 32) / cost_model.GIB, 6)).alias("ram_gib"), F.col("exact_df").alias("df")) for mean in (128, 256, 512, 1024)]
     return union([hooks_, *bloom])
 
 
@@ -212,10 +212,10 @@ def exp_locality_degradation(spark, d):
 
 @query()
 def exp_schedule_mix(spark, d):
-    """Weekly fulls with daily incrementals, or only fulls."""
+    """Weekly fulls with daily incrementals, or only fulls, over the same weeks."""
     rows = []
     for name, full in (("mixed", False), ("fulls", True)):
-        chunks = c.lines(spark, d) if not full else chunking.line_chunks(workload.desktops(spark, d, workload.Schedule(weeks=1, full_daily=True)))
+        chunks = c.lines(spark, d) if not full else chunking.line_chunks(workload.desktops(spark, d, workload.Schedule(full_daily=True)))
         stats = experiments.run(chunks, RunConfig(segments=CutSpec.from_mean(32), bits=2)).stats
         rows.append(stats.select(F.lit(name).alias("schedule"), "df", "exact_df", "loads_per_segment"))
     return union(rows)

@@ -19,5 +19,17 @@ def test_every_source_is_shifted(spark, tiny):
     streams = {(r.machine, r.stream_seq) for r in workload.prefix_shift(spark, tiny, 4096).select("machine", "stream_seq").distinct().collect()}
     assert len(streams) == len({s for _, s in streams}) == 2 * sources
     found = {r["method"]: r for r in catalogue.QUERIES["boundary_overlap"](spark, tiny).collect()}
-    print(found)
     assert all(r["n_segments"] >= sources for r in found.values())
+
+
+def test_schedules_run_over_the_same_weeks(spark, tiny, monkeypatch):
+    weeks, made = [], workload.desktops
+    monkeypatch.setattr(workload, "desktops", lambda spark, d, schedule=workload.Schedule(): weeks.append(schedule.weeks) or made(spark, d, schedule))
+    catalogue.QUERIES["exp_schedule_mix"](spark, tiny)
+    assert weeks and set(weeks) == {workload.Schedule().weeks}
+
+
+def test_the_whole_grid_of_memory(spark, tiny):
+    schemes = [r["scheme"] for r in catalogue.QUERIES["exp_ram_model"](spark, tiny).collect()]
+    assert sum(s.startswith("hooks") for s in schemes) == 3 * 5 and sum(s.startswith("bloom") for s in schemes) == 4
+    assert len(set(schemes)) == len(schemes)
