@@ -477,9 +477,11 @@ def bloom_membership(spark, d):
 
 
 def _paged(spark, d, chunks):
-    firsts = baselines.first_seen(chunks).select("hash", "first")
+    """The filter has 8 bits for each distinct chunk."""
+    firsts = checkpointed(baselines.first_seen(chunks).select("hash", "first"))
+    bits = 8 * max(1, firsts.count())
     fresh = chunks.withColumn("place", baselines.chunk_order()).join(firsts, "hash").where("place = first").withColumn("seg_id", F.lit(0).cast("long"))
-    return baselines.bloom_paged_sim(baselines.attach_home(chunks, store.pack_containers(fresh, CAPACITY), baselines.bloom_asof(chunks, 8 * 65536)), 8)
+    return baselines.bloom_paged_sim(baselines.attach_home(chunks, store.pack_containers(fresh, CAPACITY), baselines.bloom_asof(chunks, bits)), 8)
 
 
 @query()

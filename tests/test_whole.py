@@ -33,3 +33,12 @@ def test_the_whole_grid_of_memory(spark, tiny):
     schemes = [r["scheme"] for r in catalogue.QUERIES["exp_ram_model"](spark, tiny).collect()]
     assert sum(s.startswith("hooks") for s in schemes) == 3 * 5 and sum(s.startswith("bloom") for s in schemes) == 4
     assert len(set(schemes)) == len(schemes)
+
+
+def test_the_filter_grows_with_the_chunks(spark, tiny, monkeypatch):
+    asked, made = [], catalogue.baselines.bloom_asof
+    monkeypatch.setattr(catalogue.baselines, "bloom_asof", lambda chunks, bits: asked.append(bits) or made(chunks, bits))
+    chunks = catalogue.lines(spark, tiny)
+    for part in (chunks, chunks.where("stream_seq < 20")):
+        catalogue._paged(spark, tiny, part)
+        assert asked.pop() == 8 * part.select("hash").distinct().count()
