@@ -20,6 +20,8 @@ PACKER_TOKENS = 2_000_000
 #: Shorter pieces are put off until the source's deficit pays for so many tokens.
 LEAST_PIECE = 128
 END_ID = 0
+#: Strings in a text that are one id each, as in the tokenizer's file.
+SPECIAL = {"<|endoftext|>": 50256}
 
 PIECES = "doc_id long, source string, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
@@ -37,12 +39,12 @@ def _encoding(path: str):
 
     with open(path, "rb") as lines:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
-    return tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("packing", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=SPECIAL)
 
 
 def token_ids(text: str | None, path: str) -> np.ndarray:
-    """Ids of a whole text, then the end id; null counts as empty."""
-    ids = _encoding(path).encode_ordinary(text) if text else []
+    """Ids of a whole text, then the end id; null counts as empty, a special string is its own id."""
+    ids = _encoding(path).encode(text, allowed_special="all") if text else []
     return np.array([*ids, END_ID], np.uint16)
 
 

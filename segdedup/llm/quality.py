@@ -136,9 +136,10 @@ def fit_quality(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PER_
     """Fit on a bounded sample: the first ``per_class`` labelled ids of each class in hash order.
 
     Of a sampled document evenly spaced chunks from its whole length are cut on the executors,
-    so at most 2 * per_class * chunks * CHUNK bytes reach the driver. None without both classes.
+    so at most 2 * per_class * chunks * CHUNK bytes reach the driver: of rows that repeat a
+    doc_id the one with the smallest chunks counts. None without both classes.
     """
-    usable = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id"))).select(F.col("doc_id").cast("long"), F.col("quality").cast("int"))
+    usable = labels.where(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id"))).select(F.col("doc_id").cast("long"), F.col("quality").cast("int")).distinct()
     ids = None
     for kind in (0, 1):
         part = usable.where(F.col("quality") == kind).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class)
@@ -153,7 +154,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PER_
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("quality"), pa.array(cuts, pa.binary())], names=["doc_id", "quality", "chunks"])
 
     # the sample has a proven bound of 2 * per_class ids
-    found = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(ids), "doc_id").mapInArrow(cut, "doc_id long, quality int, chunks binary").collect()
+    cuts = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(ids), "doc_id").mapInArrow(cut, "doc_id long, quality int, chunks binary")
+    found = cuts.groupBy("doc_id", "quality").agg(F.min("chunks").alias("chunks")).collect()
     found.sort(key=lambda r: (r.doc_id, r.quality, r.chunks))
     if len({r.quality for r in found}) < 2:
         return None
@@ -181,7 +183,11 @@ def score_quality(docs: DataFrame, net: ByteNet | None, doc_id: str = "doc_id",
 
 
 def keep_good(docs: DataFrame, net: ByteNet | None, threshold: float = 0.5) -> DataFrame:
-    """The rows whose score reaches the threshold, all columns unchanged, in one pass without a shuffle."""
+    """The rows whose score reaches the threshold, all columns unchanged, in one pass without a shuffle.
+
+    Defined results: null text scores as empty; without a net all rows stay; repeated rows stay
+    or go together; an empty table gives no rows; other columns pass through.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = None if net is None else net.pair_tables()

@@ -152,8 +152,8 @@ def test_ids_are_those_of_the_tokenizer(texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
-    for text in [*texts, "a<|endoftext|>b", "it's  we'll\t\n x²½ 中文 \U0001f600 é", " " * 50 + "a"]:
+    special = ["a<|endoftext|>b", "<|endoftext|>", "<|endoftext|><|endoftext|> x", " a <|endoftext|>", "<|endoftext|>\n\n<|endoftext", "<|endoftext |>", "1<|endoftext|>  2"]
+    for text in [*texts, *special, "it's  we'll\t\n x²½ 中文 \U0001f600 é", " " * 50 + "a"]:
         assert packing.token_ids(text, packing.vocabulary_path()).tolist() == [*t.encode(text or "", add_special_tokens=False).ids, 0]
 
 
