@@ -35,13 +35,14 @@ FROM w LEFT JOIN kept ON kept.doc_id = w.doc_id
 """
 
 _PATTERNS = "\n".join(f"      WHEN regexp_matches(low, '{p}') THEN {i}" for i, (_, p) in enumerate(PATTERN_RULES))
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _VERDICTS = "\n".join(f"      WHEN {i} THEN '{v}'" for i, (v, _) in enumerate(PATTERN_RULES))
 URLS = f"""
 WITH rules(host, path, verdict) AS (
   VALUES ('org', '/', 'allow'), ('example.org', '/es/', 'block'), ('example.org', '/en/1', 'block'), ('com', '/fr/', 'allow'), ('com', '/de/', 'block')
 ),
 rest AS (SELECT page_id, url, CASE WHEN instr(url, '://') > 0 THEN regexp_extract(substr(url, instr(url, '://') + 3), '^[^?#]*', 0) ELSE '' END AS r FROM pages),
-parts AS (SELECT page_id, lower(coalesce(url, '')) AS low, lower(regexp_extract(coalesce(r, ''), '^[^/]*', 0)) AS host, substr(coalesce(r, ''), length(regexp_extract(coalesce(r, ''), '^[^/]*', 0)) + 1) AS path FROM rest),
+parts AS (SELECT page_id, translate(coalesce(url, ''), '{_UPPER}', '{_LOWER}') AS low, translate(regexp_extract(coalesce(r, ''), '^[^/]*', 0), '{_UPPER}', '{_LOWER}') AS host, substr(coalesce(r, ''), length(regexp_extract(coalesce(r, ''), '^[^/]*', 0)) + 1) AS path FROM rest),
 fits AS (
   SELECT p.page_id, arg_max(u.host || u.path, length(u.host || u.path)) AS rule, arg_max(u.verdict, length(u.host || u.path)) AS verdict
   FROM parts p JOIN rules u ON (p.host = u.host OR ends_with(p.host, '.' || u.host)) AND starts_with(p.path, u.path) GROUP BY p.page_id

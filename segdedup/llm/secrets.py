@@ -22,8 +22,13 @@ CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 WINDOW = 20
 #: Bits per character that a window must reach, by character class.
 THRESHOLDS = {"hex": 3.0, "alnum": 3.55, "base64": 3.75}
-#: What is never a secret though it looks random: ids in standard form, data-less fillers, words.
-ALLOWED = re.compile(r"[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[A-Za-z]+([-_/][A-Za-z]+)*|\d+|(.)\3+|.*(?i:example|placeholder|changeme|xxxx|0123456789|abcdefgh).*", re.S)
+#: What is never a secret though it looks random. Fillers and ids in standard form are cut out of a
+#: candidate wherever they stand, and what is around them is judged by itself.
+FILLER = re.compile(r"(?i:example|placeholder|changeme|x{4,}|0123456789|abcdefgh)|(?<![0-9a-fA-F])[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}(?![0-9a-fA-F])")
+#: Whole candidates, or parts between fillers, that are let pass: words, numbers, one character.
+ALLOWED = re.compile(r"[A-Za-z]+([-_/][A-Za-z]+)*|\d+|(.)\2+", re.S)
+#: Per character: outside lower-case hex, outside upper-case hex, neither letter nor digit.
+_OUTSIDE = {c: (c not in "0123456789abcdef", c not in "0123456789ABCDEF", not c.isalnum()) for c in map(chr, range(128))}
 
 
 def character_class(s: str) -> str:
@@ -33,24 +38,30 @@ def character_class(s: str) -> str:
 
 
 def entropy_spans(s: str, window: int = WINDOW) -> Iterator[tuple[int, int]]:
-    """Maximal unions of windows whose Shannon entropy reaches the class's threshold.
+    """Maximal unions of windows whose Shannon entropy reaches the threshold of the window's class.
 
     The entropy is log2(w) - sum(c * log2(c)) / w over the counts of a window; one step of
-    the window changes two counts and so two terms of the sum.
+    the window changes two counts and so two terms of the sum, and the counts of the
+    characters outside each class.
     """
-    least = THRESHOLDS[character_class(s)]
     term = [0.0, *(c * math.log2(c) for c in range(1, window + 1))]
+    hexes, letters, mixed = (window * (math.log2(window) - THRESHOLDS[k] + 1e-9) for k in ("hex", "alnum", "base64"))
     counts: dict[str, int] = {}
     total, start, end = 0.0, -1, -1
+    low = up = other = 0
     for i, c in enumerate(s):
         if i >= window:
             n = counts[old := s[i - window]]
             counts[old] = n - 1
             total += term[n - 1] - term[n]
+            x, y, z = _OUTSIDE[old]
+            low, up, other = low - x, up - y, other - z
         n = counts.get(c, 0)
         counts[c] = n + 1
         total += term[n + 1] - term[n]
-        if i >= window - 1 and math.log2(window) - total / window >= least - 1e-9:
+        x, y, z = _OUTSIDE[c]
+        low, up, other = low + x, up + y, other + z
+        if i >= window - 1 and total <= (mixed if other else letters if low and up else hexes):
             first = i - window + 1
             if start >= 0 and first > end:
                 yield start, end
@@ -60,6 +71,17 @@ def entropy_spans(s: str, window: int = WINDOW) -> Iterator[tuple[int, int]]:
         yield start, end
 
 
+def candidates(text: str) -> Iterator[tuple[int, str]]:
+    """(start, string) of every candidate: long runs, less what the allow-list knows."""
+    for m in CANDIDATE.finditer(text):
+        at, run = 0, m[0]
+        for cut in [*((f.start(), f.end()) for f in FILLER.finditer(run)), (len(run), len(run))]:
+            part = run[at : cut[0]]
+            if len(part) >= WINDOW and not ALLOWED.fullmatch(part):
+                yield m.start() + at, part
+            at = cut[1]
+
+
 def find_secrets(text: str | None) -> list[tuple[int, int, int]]:
     """(start, rank of the kind, end) of every span, sorted; code points, end exclusive."""
     if not text:
@@ -68,9 +90,8 @@ def find_secrets(text: str | None) -> list[tuple[int, int, int]]:
     if "AKIA" in text:
         spans += [(m.start(), 1, m.end()) for m in ACCESS.finditer(text) if len(m[0]) >= 18]
     spans += [(m.start(), 2, m.end()) for m in HEX.finditer(text)]
-    for m in CANDIDATE.finditer(text):
-        if not ALLOWED.fullmatch(m[0]):
-            spans += [(m.start() + a, 3, m.start() + b) for a, b in entropy_spans(m[0])]
+    for at, part in candidates(text):
+        spans += [(at + a, 3, at + b) for a, b in entropy_spans(part)]
     return sorted(spans)
 
 

@@ -79,9 +79,66 @@ def literal_tokens(pattern: str) -> list[str]:
     return [m[0] for m in re.finditer(r"[a-z0-9]+", padded) if padded[m.start() - 1] != "\0" and padded[m.end()] != "\0"]
 
 
+#: Expansions of a rule's groups beyond which the rule counts as one without a token.
+MOST_EXPANSIONS = 64
+
+
+def _members(pattern: str, start: int) -> int:
+    """Where the class that opens at ``start`` ends."""
+    i = start + 2 if pattern[start + 1 : start + 2] == "^" else start + 1
+    i += pattern[i] == "]"
+    while pattern[i] != "]":
+        i += 1 + (pattern[i] == "\\")
+    return i
+
+
+def expansions(pattern: str) -> list[str]:
+    """The pattern with one alternative of each of its outer groups chosen, in all ways.
+
+    Groups that may be left out or repeated stay as they are. A class without letters and
+    digits stands for one of its members, since it parts tokens whichever it is.
+    """
+    heads, i = [""], 0
+    while i < len(pattern):
+        c, end, own = pattern[i], i + 1, None
+        if c == "\\":
+            end = i + 2
+        elif c == "[":
+            end = _members(pattern, i) + 1
+            inside = pattern[i + 1 : end - 1]
+            if not re.search(r"[A-Za-z0-9^\\]", inside) and pattern[end : end + 1] not in tuple("?*+{"):
+                own = ["\\" + inside[0]]
+        elif c == "(":
+            depth, at, cuts = 1, i + 1, []
+            while depth:
+                d = pattern[at]
+                if d == "\\":
+                    at += 1
+                elif d == "[":
+                    at = _members(pattern, at)
+                elif d == "|" and depth == 1:
+                    cuts.append(at)
+                depth += (d == "(") - (d == ")")
+                at += 1
+            end = at
+            if pattern[end : end + 1] not in tuple("?*+{") and pattern[i + 1] != "?":
+                edges = [i, *cuts, end - 1]
+                own = [e for a, b in zip(edges, edges[1:]) for e in expansions(pattern[a + 1 : b])]
+        heads = [h + e for h in heads for e in (own if own is not None else [pattern[i:end]])]
+        if len(heads) > MOST_EXPANSIONS:
+            return [""]
+        i = end
+    return heads
+
+
+def token_choices(pattern: str) -> list[list[str]]:
+    """For each expansion of the pattern the whole tokens that every url matched by it holds."""
+    return [literal_tokens(e) for e in expansions(pattern)]
+
+
 @dataclass(frozen=True)
 class RuleIndex:
-    """by_token: each rule under its rarest token; rest: the rules without a whole literal token."""
+    """by_token: each rule under the rarest token of each of its expansions; rest: rules with an expansion without one."""
 
     by_token: dict[str, tuple[int, ...]]
     rest: tuple[int, ...]
@@ -93,12 +150,13 @@ class RuleIndex:
         rules = tuple(rules)
         if len(rules) > MOST_RULES:
             raise ValueError(f"more than {MOST_RULES} rules")
-        tokens = [literal_tokens(p) for _, p in rules]
-        shared = Counter(t for own in tokens for t in set(own))
+        tokens = [token_choices(p) for _, p in rules]
+        shared = Counter(t for ways in tokens for t in {t for own in ways for t in own})
         index, rest = defaultdict(list), []
-        for i, own in enumerate(tokens):
-            if own:
-                index[min(own, key=lambda t: ((seen or {}).get(t, 0), shared[t], -len(t), t))].append(i)
+        for i, ways in enumerate(tokens):
+            if all(ways):
+                for t in {min(own, key=lambda t: ((seen or {}).get(t, 0), shared[t], -len(t), t)) for own in ways}:
+                    index[t].append(i)
             else:
                 rest.append(i)
         return cls({t: tuple(v) for t, v in index.items()}, tuple(rest), rules)
@@ -149,7 +207,7 @@ def filter_urls(pages: DataFrame, places=PLACE_RULES, patterns=PATTERN_RULES) ->
     Defined results: a null url has empty host and path and is allowed; page ids may be null
     or repeat; other columns are ignored.
     """
-    wanted = sorted({t for _, p in patterns for t in literal_tokens(p)})
+    wanted = sorted({t for _, p in patterns for own in token_choices(p) for t in own})
     index = RuleIndex.build(patterns, token_counts(pages, wanted) if wanted else {})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -194,9 +194,9 @@ def test_entropy_by_counts_is_entropy(s):
     from collections import Counter
     from math import log2
 
-    least = secrets.THRESHOLDS[secrets.character_class(s)]
     hot = set()
     for i in range(len(s) - secrets.WINDOW + 1):
+        least = secrets.THRESHOLDS[secrets.character_class(s[i : i + secrets.WINDOW])]
         c = Counter(s[i : i + secrets.WINDOW])
         if -sum(n / secrets.WINDOW * log2(n / secrets.WINDOW) for n in c.values()) >= least - 1e-9:
             hot.update(range(i, i + secrets.WINDOW))
@@ -207,6 +207,14 @@ def test_allow_list():
     assert not [s for s in secrets.find_secrets("a 123e4567-e89b-12d3-a456-426614174000 b") if s[1] == 3]
     assert not secrets.find_secrets("thequickbrownfoxjumpsoverthelazydog")
     assert [s for s in secrets.find_secrets("key aB3xY9zQ7LmN2pR5tV8wK4 x") if s[1] == 3]
+    # a filler beside a secret doesn't hide it
+    secret = "aB3xY9zQ7LmN2pR5tV8wK4"
+    for filler in ("example", "xxxxxx", "0123456789", "123e4567-e89b-12d3-a456-426614174000"):
+        for run in (f"{filler}={secret}", f"{secret}/{filler}"):
+            at = run.index(secret)
+            found = [s for s in secrets.find_secrets(run) if s[1] == 3]
+            assert found and found[0][0] <= at and found[0][2] >= at + len(secret) - 1
+            assert all(b - a <= len(secret) + 1 for a, _, b in found)
 
 
 # ----------------------------------------------------------------- personal data
@@ -323,6 +331,24 @@ def test_rules_are_found_by_whole_tokens():
     assert set(index.by_token) == {"rare", "x"}
 
 
+def test_every_rule_has_a_token():
+    index = url_filters.RuleIndex.build()
+    assert not index.rest
+    assert url_filters.token_choices(r"(^|[./-])(casino|viagra)[./-]") == [["casino"], ["viagra"]] * 2
+    assert url_filters.token_choices(r"[?&]utm_(source|medium)=") == [["utm", "source"], ["utm", "medium"]]
+    assert not any(url_filters.token_choices(r"a(b|c)d"))
+    assert url_filters.token_choices(r"(x|y)?/q/") == [["q"]]
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.sampled_from(["http://", "https://", "www.", "blog.", "casino", "porn", "/", ".", "-", "de", "es", "12", ".html", "?", "&", "utm_source=", "page=3", "ref=ab", "/wp-login/", "a", "example.net", "/fr/", "/robots.txt", "é"]), max_size=9))
+def test_index_finds_all_rules_that_match(parts):
+    import re
+
+    url, index = "".join(parts), url_filters.RuleIndex.build()
+    assert {i for i, (_, p) in enumerate(url_filters.PATTERN_RULES) if re.search(p, url)} <= set(index.candidates(url))
+
+
 # ----------------------------------------------------------------- near-duplicates
 
 
