@@ -13,7 +13,7 @@ WORD = re.compile(r"[^\x20\x09-\x0D]+")
 def top_k(rows, k=5, every=50):
     vectors = {}
     for vec_id, v in rows:
-        if v and all(x is not None and math.isfinite(x) for x in v):
+        if v is not None and all(x is not None and math.isfinite(x) for x in v):
             vectors[vec_id] = [math.floor(256 * float(x)) for x in v]
     out = []
     for q, a in vectors.items():

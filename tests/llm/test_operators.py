@@ -58,6 +58,21 @@ def test_top_k(spark):
     assert topk.top_k(v.limit(0), v.limit(0)).count() == 0
 
 
+def test_top_k_of_odd_tables(spark):
+    rows = [(0, [1.0, 2.0]), (1, []), (2, [3.0]), (50, [-1.0, 300000.0]), (100, []), (150, None), (200, [1e30, -1.0]), (None, [1.0]), (3, [3.0]), (3, [3.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").selectExpr("*", "1 AS rank", "'x' AS v", "2 AS cell", "3 AS score", "4 AS block")
+    v = topk.quantised(df)
+    got = sorted(map(tuple, topk.top_k(v.where("vec_id != 200"), v.where("vec_id % 50 = 0 AND vec_id != 200"), k=3).collect()))
+    q = lambda x: __import__("math").floor(256 * x)
+    own = {i: [q(c) for c in w] for i, w in rows if i is not None and w is not None and i != 200}
+    expected = []
+    for i in (0, 50, 100):
+        best = sorted((-sum(a * b for a, b in zip(own[i], own[j])), j) for j in own if j != i)[:3]
+        expected += [(i, r + 1, j, -s) for r, (s, j) in enumerate(best)]
+    assert got == sorted(expected)
+    assert topk.top_k(v, v).count() > 0
+
+
 def test_index_stops_early_only_with_a_proof():
     r = np.random.default_rng(3)
     v = np.zeros((4000, 32), np.int64)
