@@ -477,3 +477,28 @@ def test_leaks(spark):
     assert sorted(x.doc_id for x in left.collect()) == [d for d in range(len(docs)) if d not in {k for k, _ in expected}]
     assert left.columns == frame(spark, docs).columns
     assert decontaminate.find_leaks(frame(spark, docs), items.limit(0)).count() == 0
+
+
+def test_leaks_at_the_threshold_are_within_the_radius(spark):
+    """49 words with one changed in the middle: 40 of 50 shingles are common, a similarity of 0.8."""
+    r = random.Random(5)
+    bench = [" ".join(f"i{i}w{j}" for j in range(49)) for i in range(150)]
+    docs = []
+    for i, text in enumerate(bench):
+        words = text.split()
+        words[r.randrange(10, 39)] = f"other{i}"
+        docs.append(f"{prose(r, 5)} {' '.join(words)} {prose(r, 5)}")
+    items = spark.createDataFrame(list(enumerate(bench)), "item_id long, text string")
+    found = decontaminate.find_leaks(frame(spark, docs), items).collect()
+    assert {(x.doc_id, x.item_id, x.similarity) for x in found} == {(i, i, 0.8) for i in range(150)}
+
+
+@pytest.mark.parametrize("literals", [10_000, 0])
+def test_leaks_of_long_and_repeated_items(spark, literals):
+    r = random.Random(6)
+    long = [f"long{i}" for i in range(1000)]
+    bench = [(1, prose(r, 20)), (1, prose(r, 30)), (None, prose(r, 25)), (7, " ".join(long)), (7, " ".join(long)), (8, "")]
+    docs = [bench[0][1], bench[1][1], "x " + bench[2][1], " ".join(long), " ".join(["pre"] * 20 + long[500:900]), " ".join(long[:100]), bench[0][1] + " " + bench[1][1] + " " + bench[0][1]]
+    items = spark.createDataFrame(bench, "item_id long, text string")
+    got = {(x.doc_id, x.item_id): (x.start, x.length, x.similarity) for x in decontaminate.find_leaks(frame(spark, docs), items, 10_000 if literals else 0, literals).collect()}
+    assert got == {(0, 1): (0, 20, 1.0), (1, 1): (0, 30, 1.0), (2, None): (1, 25, 1.0), (3, 7): (0, 62, 1.0), (4, 7): (20, 62, 1.0), (5, 7): (0, 62, 1.0), (6, 1): (0, 20, 1.0)}
