@@ -31,10 +31,13 @@ class JoinSpec:
     A document is embedded by ``coordinates`` minwise tokens. ``trees`` independent trees start
     from one coordinate each, so a pair of similarity s is missed at the root of all with
     probability (1 - s) ** trees. Nodes over ``leaf`` documents branch again by coordinates that
-    the path chooses, 100 / percent of them on average, down to ``depth``; what stays larger
-    (documents alike in all that was asked) meets in blocks of ``leaf`` first, drawn anew in each
-    tree, and then, but for what is linked by now, as a whole (``links_in_large``). ``slack``: standard deviations that the share of equal tokens may fall below the
-    threshold before a pair is not confirmed.
+    the path chooses, 110 / percent of them on average, so that a pair at the threshold is
+    expected in at least one node of each level. Down to ``depth`` all nodes branch; there those still
+    larger meet in blocks of ``leaf``, drawn anew in each tree, which joins groups of copies.
+    From there only nodes with documents of different components branch on, down to ``deepest``
+    (``deeper_leaves``), and what is larger even then is compared as a whole (``links_in_large``).
+    ``slack``: standard deviations that the share of equal tokens may fall below the threshold
+    before a pair is not confirmed.
     """
 
     shingle: int = 5
@@ -43,6 +46,7 @@ class JoinSpec:
     trees: int = 10
     leaf: int = 256
     depth: int = 4
+    deepest: int = 8
     slack: float = 4.3
     seed: int = 7
 
@@ -125,6 +129,39 @@ def _token(tokens, at):
     return F.substring(tokens, at * 4 + 1, F.lit(4))
 
 
+def _branched(large: DataFrame, spec: JoinSpec, *carried: str) -> DataFrame:
+    """The children of nodes: (doc, tokens, *carried, node); the path chooses the coordinates, the same ones for all documents of a node."""
+    # some more branches than a pair at the threshold needs to be expected in one node of a level
+    share = int(1000 * (1.1 * 100 / spec.percent - 1))
+    more = (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share).cast("int")
+    branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
+    place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
+    return branch.select("doc", "tokens", *carried, F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
+
+
+def deeper_leaves(nodes: DataFrame, spec: JoinSpec) -> tuple[DataFrame, DataFrame | None]:
+    """(leaf, doc, component) and (node, doc): what large nodes with several components come to.
+
+    nodes: (node, doc, tokens, component). A node of one component has nothing left to link and
+    goes; small ones are leaves; the others branch on. The second frame has the documents of
+    nodes that are large even at the deepest level, or is None.
+    """
+    done = rest = None
+    for level in range(spec.depth, spec.deepest + 1):
+        sizes = nodes.groupBy("node").agg(F.count("*").alias("size"), F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("node", "size")
+        sized = checkpointed(nodes.join(sizes, "node"))
+        small = sized.where(F.col("size") <= spec.leaf).select(F.col("node").alias("leaf"), "doc", "component")
+        large = sized.where(F.col("size") > spec.leaf)
+        done = small if done is None else done.unionByName(small)
+        if large.isEmpty():
+            break
+        if level == spec.deepest:
+            rest = large.select("node", "doc").distinct()
+            break
+        nodes = _branched(large, spec, "component")
+    return done, rest
+
+
 def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> tuple[DataFrame, DataFrame | None]:
     """(leaf, doc, sketch): the documents of every node that is small enough to compare, and blocks of the others.
 
@@ -146,14 +183,9 @@ def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> tuple[DataFrame, Da
             done = done.unionByName(large.select(F.xxhash64("node", block).alias("leaf"), "doc"))
             rest = large.select("node", "doc").distinct()
             break
-        # the path chooses the coordinates, the same ones for all documents of a node
-        share = int(1000 * (100 / spec.percent - 1))
-        more = (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share).cast("int")
         # the tokens join the rows of large nodes once and then go along
         large = large.join(classes.select("doc", "tokens"), "doc") if level == 0 else large
-        branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
-        place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
-        nodes = branch.select("doc", "tokens", F.xxhash64("node", "turn", _token(F.col("tokens"), place)).alias("node"))
+        nodes = _branched(large, spec)
     return done.join(classes.select("doc", "sketch"), "doc"), rest
 
 
@@ -431,8 +463,10 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     3. In leaves that still hold near enough documents of different components, those documents'
        full sets are compared exhaustively, leaving out only pairs that links already join.
        So no candidate is given up, and a leaf hands on fewer links than it has documents.
-    4. In nodes that stayed large, documents of different components are compared by full sets,
-       each block against every other (``block_pairs``).
+    4. Nodes that stayed large and hold several components branch on (``deeper_leaves``); their
+       leaves are compared as in step 3. In nodes that are large even then, documents of
+       different components are compared by full sets, each block against every other
+       (``block_pairs``).
 
     component_id is the smallest doc_id reachable by links; kept: it is the document itself.
 
@@ -471,8 +505,15 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
         links = links.unionByName(more)
         components = connected_components(links, n)
     if large is not None:
-        labelled = large.join(classes.select("doc", "n_shingles"), "doc").join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-        met = checkpointed(block_pairs(labelled), n)
+        label = lambda df: df.join(components.withColumnRenamed("vertex", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
+        deep, large = deeper_leaves(label(large.join(classes.select("doc", "tokens"), "doc")), spec)
+        rest = checkpointed(open_members(deep.join(classes.select("doc", "sketch"), "doc"), spec))
+        more = checkpointed(links_in_leaves(rest.join(texts, "doc"), spec), rest.count(), SETS_PER_FILE)
+        if not more.isEmpty():
+            links = links.unionByName(more)
+            components = connected_components(links, n)
+    if large is not None:
+        met = checkpointed(block_pairs(label(large.join(classes.select("doc", "n_shingles"), "doc"))), n)
         if not met.isEmpty():
             links = links.unionByName(checkpointed(links_in_large(met.join(texts, "doc"), spec), met.count(), SETS_PER_FILE))
             components = connected_components(links, n)

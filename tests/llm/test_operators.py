@@ -403,6 +403,31 @@ def test_a_hub_of_thousands_of_copies(spark):
     assert kept <= 1 + 0.005 * 4000
 
 
+def test_dense_texts_below_the_threshold(spark):
+    """Texts alike to one another by 0.67, and pairs among them at the threshold: recall per pair."""
+    r = random.Random(12)
+    base, out, pairs = [f"w{i}" for i in range(400)], [], []
+    for i in range(2000):
+        words = list(base)
+        for at in r.sample(range(1, 399, 3), 13):
+            words[at] = f"x{i}y{at}"
+        out.append(" ".join(words))
+    for i in range(0, 2000, 10):
+        words = out[i].split()
+        for at in r.sample([j for j in range(2, 398, 3)], 10):
+            words[at] = f"z{i}y{at}"
+        pairs.append((i, len(out)))
+        out.append(" ".join(words))
+    sets = {i: brute.shingles(out[i], 3) for p in pairs for i in p}
+    pairs = [(a, b) for a, b in pairs if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
+    assert len(pairs) > 100
+    found = {x.doc_id: x.component_id for x in near_dup.near_duplicates(frame(spark, out), near_dup.JoinSpec(shingle=3, percent=85)).collect()}
+    met = sum(found[a] == found[b] for a, b in pairs)
+    print("recall", met, len(pairs))
+    assert met >= 0.95 * len(pairs)
+    assert sum(found[a] == found[b] for a, b in zip(range(0, 1990), range(1, 1991))) < 20
+
+
 def test_one_of_each(spark, texts):
     df = frame(spark, texts)
     rows = spark.createDataFrame([(3, texts[3], "en", "s", 1), (None, texts[3], "en", "s", 1)], DOC)
