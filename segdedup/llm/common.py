@@ -37,6 +37,8 @@ def checkpointed(df: DataFrame, rows: int | None = None, per_file: int = ROWS_PE
     context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
         shared = context.getConf().get("spark.checkpoint.dir")
+        if shared is None and not context.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         context.setCheckpointDir(shared or tempfile.mkdtemp(prefix="segdedup-checkpoints-"))
     before = conf.get(_TIDY, "false")
     conf.set(_TIDY, "true")

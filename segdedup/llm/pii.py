@@ -12,13 +12,16 @@ _OCTET = r"(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])"
 _CAPITAL, _SMALL = r"\p{Lu}", r"\p{Ll}"
 EMAIL = r"[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"
 ADDRESS = rf"(?<![0-9.])(?:{_OCTET}\.){{3}}{_OCTET}(?![0-9]|\.[0-9])"
-PHONE = r"(?:\+[0-9]{1,3} ?)?\([0-9]{3}\) ?[0-9]{3}[- ][0-9]{4}(?![0-9])|(?<![0-9-])(?:\+[0-9]{1,3}[ -])?[0-9]{3}[-. ][0-9]{3}[-. ][0-9]{4}(?![0-9-])"
+PHONE = r"(?:\+[0-9]{1,3} ?)?\([0-9]{3}\) ?[0-9]{3}[- ][0-9]{4}(?![0-9])|(?<![0-9-])(?:\+[0-9]{1,3}[ -])?[0-9]{3}[-. ][0-9]{3}[-. ][0-9]{4}(?![0-9-])|(?<![0-9+])\+[0-9]{1,3}[ -]?\(?[0-9]{1,4}\)?(?:[ -]?[0-9]{2,4}){1,3}(?![0-9])"
 SOCIAL = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 CARD = r"(?<![0-9A-Za-z])[0-9]{4}(?:[ -][0-9]{4}){3}(?![0-9])|(?<![0-9A-Za-z])[0-9]{13,18}(?![0-9A-Za-z])"
 PERSON = rf"(?:Mr|Mrs|Ms|Miss|Herr|Frau|Señor|Señora|Monsieur|Madame|Господин|Госпожа)\.? {_CAPITAL}{_SMALL}+(?: {_CAPITAL}{_SMALL}+)?"
-ENTITY = "|".join(f"(?:{p})" for p in (EMAIL, ADDRESS, PHONE, SOCIAL, CARD, PERSON))
+ACCOUNT = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?=(?:[A-Z ]{0,8}[0-9]){8})(?:[A-Z0-9]{11,30}|(?: [A-Z0-9]{4}){3,7}(?: [A-Z0-9]{1,3})?)(?![A-Za-z0-9])"
+_GROUP = "[0-9A-Fa-f]{1,4}"
+LONG_ADDRESS = rf"(?<![0-9A-Za-z:])(?:(?:{_GROUP}:){{7}}{_GROUP}|(?:{_GROUP}:){{2,6}}(?::{_GROUP}){{1,5}})(?![0-9A-Za-z:])"
+ENTITY = "|".join(f"(?:{p})" for p in (EMAIL, LONG_ADDRESS, ACCOUNT, ADDRESS, PHONE, SOCIAL, CARD, PERSON))
 #: A text without any of these holds no entity; far cheaper than ENTITY on most texts.
-HINT = r"@|[0-9][0-9)]|[0-9]\.[0-9]|Mr|Ms|Miss|Herr|Frau|Señor|Monsieur|Madame|Господин|Госпожа"
+HINT = r"@|[0-9][0-9)]|[0-9A-Fa-f]:[0-9A-Fa-f:]|[0-9]\.[0-9]|Mr|Ms|Miss|Herr|Frau|Señor|Monsieur|Madame|Господин|Госпожа"
 FEMALE = r"^(?:Mrs|Ms|Miss|Frau|Señora|Madame|Госпожа)\b"
 
 # Given names of surrogates by gender and script, and syllables of surnames.
@@ -42,12 +45,12 @@ def kind_of(value: Column) -> Column:
     def whole(pattern: str) -> Column:
         return value.rlike(f"^(?:{pattern})$")
 
-    return F.when(F.contains(value, F.lit("@")), "email").when(whole(ADDRESS), "address").when(whole(SOCIAL), "social").when(whole(PHONE), "phone").when(value.rlike("^[0-9]"), "card").otherwise("person")
+    return F.when(F.contains(value, F.lit("@")), "email").when(F.contains(value, F.lit(":")), "long address").when(whole(ACCOUNT), "account").when(whole(ADDRESS), "address").when(whole(SOCIAL), "social").when(whole(PHONE), "phone").when(value.rlike("^[0-9]"), "card").otherwise("person")
 
 
 def canonical(value: Column) -> Column:
-    """What two mentions of one entity have in common: case of emails and blanks don't matter."""
-    return F.when(F.contains(value, F.lit("@")), F.lower(value)).otherwise(F.regexp_replace(value, r"\s+", " "))
+    """What two mentions of one entity have in common: case of emails and addresses and blanks don't matter."""
+    return F.when(value.rlike("[@:]"), F.lower(value)).otherwise(F.regexp_replace(value, r"\s+", " "))
 
 
 def _digest(key: str, *parts: Column, size: int = 15) -> Column:
@@ -72,7 +75,7 @@ def _permuted(left: Column, right: Column, sizes: tuple[Column, Column], key: st
 
 
 def _digits(value: Column, key: str, tweak: Column) -> Column:
-    """A permutation of the digit strings of the value's length (2 to 18)."""
+    """A permutation of the digit strings of the value's length (2 to 34)."""
     n = F.length(value)
     half = F.floor(n / 2).cast("int")
     sizes = (F.pow(F.lit(10), half).cast("bigint"), F.pow(F.lit(10), n - half).cast("bigint"))
@@ -80,15 +83,15 @@ def _digits(value: Column, key: str, tweak: Column) -> Column:
     return let(state, lambda s: F.concat(F.lpad(s["l"].cast("string"), half, "0"), F.lpad(s["r"].cast("string"), n - half, "0")))
 
 
-def _poured(shape: Column, digits: Column, skip: Column) -> Column:
-    """The shape with its digits, but the first ``skip``, replaced in order."""
+def _poured(shape: Column, digits: Column, skip: Column, kind: str = "[0-9]") -> Column:
+    """The shape with its digits (or characters of another kind), but the first ``skip``, replaced in order."""
 
     def pour(parts: Column) -> Column:
         chars, new = parts["chars"], parts["new"]
 
         def step(state: Column, c: Column) -> Column:
-            seen = state["seen"] + c.rlike("[0-9]").cast("int")
-            swap = c.rlike("[0-9]") & (seen > skip)
+            seen = state["seen"] + c.rlike(kind).cast("int")
+            swap = c.rlike(kind) & (seen > skip)
             return F.struct(F.concat(state["made"], F.when(swap, F.substring(new, seen - skip, F.lit(1))).otherwise(c)).alias("made"), seen.alias("seen"))
 
         return F.aggregate(chars, F.struct(F.lit("").alias("made"), F.lit(0).alias("seen")), step)["made"]
@@ -104,6 +107,31 @@ def _luhn(payload: Column) -> Column:
     return F.pmod(10 - F.aggregate(values, F.lit(0), lambda a, x: a + x) % 10, F.lit(10))
 
 
+def _rest97(text: Column) -> Column:
+    """The remainder by 97 of a string of digits and capitals, A counting as 10."""
+
+    def step(rest: Column, c: Column) -> Column:
+        digit = c.rlike("[0-9]")
+        return F.pmod(rest * F.when(digit, 10).otherwise(100) + F.ascii(c) - F.when(digit, 48).otherwise(55), F.lit(97))
+
+    return F.aggregate(F.split(text, ""), F.lit(0), step)
+
+
+def _account(value: Column, key: str, tweak: Column) -> Column:
+    """An account number of the same country, blanks and letters; a right check number stays right."""
+    country, check, own = F.substring(value, 1, 2), F.substring(value, 3, 2), F.substring(value, F.lit(5), F.length(value))
+    bare = lambda part: F.regexp_replace(part, "[^0-9A-Z]", "")
+    start = F.struct(country.alias("c"), check.alias("k"), own.alias("o"), tweak.alias("t"))
+
+    def made(v: Column) -> Column:
+        new = _poured(v["o"], _digits(F.regexp_replace(v["o"], "[^0-9]", ""), key, v["t"]), F.lit(0))
+        right = _rest97(F.concat(bare(v["o"]), v["c"], v["k"])) == 1
+        number = let(new, lambda n: F.concat(F.when(right, F.lpad((98 - _rest97(F.concat(bare(n), v["c"], F.lit("00")))).cast("string"), 2, "0")).otherwise(v["k"]), n))
+        return F.concat(v["c"], number)
+
+    return let(start, made)
+
+
 def _letters(hexes: Column) -> Column:
     return F.translate(hexes, "0123456789abcdef", "bcdfghklmnprstvz")
 
@@ -162,7 +190,9 @@ def surrogate(value: Column, attempt: Column, key: str, surname_attempt: Column
 
     Numbers (phone, social, card) keep their separators and country code and pass through a
     keyed permutation of the strings of their digits; a card keeps its first digit and whether its
-    check digit is right. An address is permuted among the 32-bit addresses. So within one attempt different
+    check digit is right, an account number its country and whether its check number is right.
+    An address is permuted among the 32-bit addresses; of a 128-bit address the hex digits are
+    drawn from a hash, its groups staying as long as they are. So within one attempt different
     numbers of one format never meet. An email gets 14 letters from 56 bits of a hash, as many
     further digits as the old local part, and a domain by the old domain. A person keeps the
     title; the given name is replaced by one of the same gender and script and the surname by
@@ -188,6 +218,8 @@ def surrogate(value: Column, attempt: Column, key: str, surname_attempt: Column
     state = _permuted(part(1) * 256 + part(2), part(3) * 256 + part(4), (F.lit(65536).cast("bigint"), F.lit(65536).cast("bigint")), key, tweak)
     address = let(state, lambda s: F.concat_ws(".", *(x.cast("string") for side in ("l", "r") for x in (F.floor(s[side] / 256), s[side] % 256))))
     low = F.lower(value)
+    long_address = let(F.struct(low.alias("v"), _digest(key, tweak, low, size=32).alias("h")), lambda v: _poured(v["v"], v["h"], F.lit(0), "[0-9a-f]"))
+    long_address = F.when(value == F.upper(value), F.upper(long_address)).otherwise(long_address)
     local, domain = F.substring_index(low, "@", 1), F.substring_index(low, "@", -1)
     figures = F.length(F.regexp_replace(local, "[^0-9]", ""))
     tail = F.when(figures > 0, F.concat(F.lit("."), F.substring(F.conv(_digest(key, F.lit("figures"), tweak, low), 16, 10), F.lit(1), F.least(figures, F.lit(12))))).otherwise("")
@@ -199,7 +231,7 @@ def surrogate(value: Column, attempt: Column, key: str, surname_attempt: Column
     surname = _surname(F.element_at(names, -1), cyrillic, F.lit(0) if surname_attempt is None else surname_attempt, key)
     person = F.when(F.size(names) > 2, F.concat_ws(" ", F.element_at(names, 1), given, surname)).otherwise(F.concat_ws(" ", F.element_at(names, 1), surname))
     kind = kind_of(value)
-    return F.when(kind == "email", email).when(kind == "address", address).when(kind == "phone", phone).when(kind == "social", social).when(kind == "card", card).otherwise(person)
+    return F.when(kind == "email", email).when(kind == "long address", long_address).when(kind == "account", _account(value, key, tweak)).when(kind == "address", address).when(kind == "phone", phone).when(kind == "social", social).when(kind == "card", card).otherwise(person)
 
 
 def mentions(text: Column) -> Column:

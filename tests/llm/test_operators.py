@@ -275,6 +275,37 @@ def test_surrogates_stay_distinct(spark):
     assert len(set(new)) == len(names)
 
 
+def rest97(account):
+    bare = account.replace(" ", "")
+    return int("".join(str(int(c, 36)) for c in bare[4:] + bare[:4])) % 97
+
+
+def test_accounts_long_addresses_and_phones(spark):
+    accounts = ["DE89370400440532013000", "GB82 WEST 1234 5698 7654 32", "FR1420041010050500013M02606", "DE00370400440532013000"]
+    addresses = ["2001:db8::8a2e:370:7334", "2001:0DB8:0000:0042:0000:8A2E:0370:7334", "fe80:1::12"]
+    phones = ["+49 30 1234567", "+33 1 42 68 53 00", "+7 (495) 123-45-67", "+49301234567"]
+    texts = [f"see {x}, then {x}." for x in accounts + addresses + phones] + ["12:30 and 10:20:30, C++:x::y", "AB12 words", "at 5 + 3 or +5 apples"]
+    rows = [r.text for r in pii.replace_entities(frame(spark, texts), "k").orderBy("doc_id").collect()]
+    for old, new in zip(texts[:11], rows):
+        one, two = new.removeprefix("see ").removesuffix(".").split(", then ")
+        entity = old.removeprefix("see ").removesuffix(".").split(", then ")[0]
+        assert one == two != entity and len(one) == len(entity)
+        assert [c for c in one if not c.isalnum()] == [c for c in entity if not c.isalnum()]
+        if entity in accounts:
+            assert one[:2] == entity[:2] and (rest97(one) == 1) == (rest97(entity) == 1)
+            assert [c for c in one if c.isalpha()] == [c for c in entity if c.isalpha()]
+    assert rows[11:] == texts[11:]
+    assert len(set(rows)) == len(texts)
+
+
+def test_one_surname_agrees_with_itself(spark):
+    given = [a + b for a in "Al Be Ca Do Ed".split() for b in "na ra la mo ta ro".split()]
+    texts = [f"Mr. {g} Smith and later Mr. Smith" for g in given]
+    rows = [r.text for r in pii.replace_entities(frame(spark, texts), "k").collect()]
+    surnames = {w for t in rows for w in (t.split(" and later ")[0].split()[-1], t.split()[-1])}
+    assert len(surnames) == 1 and len(set(rows)) == len(texts)
+
+
 def test_many_given_names_of_one_surname(spark):
     names = [f"Mr. {chr(65 + i)}{chr(97 + j)}x Stone" for i in range(25) for j in range(20)] + ["Mr. Stone"]
     new = [r.text for r in pii.replace_entities(frame(spark, names), "k").orderBy("doc_id").collect()]
