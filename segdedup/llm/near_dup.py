@@ -31,11 +31,12 @@ class JoinSpec:
     A document is embedded by ``coordinates`` minwise tokens. ``trees`` independent trees start
     from one coordinate each, so a pair of similarity s is missed at the root of all with
     probability (1 - s) ** trees. Nodes over ``leaf`` documents branch again by coordinates that
-    the path chooses, 110 / percent of them on average, so that a pair at the threshold is
-    expected in at least one node of each level. Down to ``depth`` all nodes branch; there those still
+    the path chooses, 100 / percent of them on average, so that a pair at the threshold is
+    expected in one node of each level. Down to ``depth`` all nodes branch; there those still
     larger meet in blocks of ``leaf``, drawn anew in each tree, which joins groups of copies.
-    From there only nodes with documents of different components branch on, down to ``deepest``
-    (``deeper_leaves``), and what is larger even then is compared as a whole (``links_in_large``).
+    From there only nodes of many components branch on, a tenth more often, down to ``deepest``
+    (``deeper_leaves``); the others, and what is larger even then, are compared as a whole
+    (``links_in_large``).
     ``slack``: standard deviations that the share of equal tokens may fall below the threshold
     before a pair is not confirmed.
     """
@@ -129,10 +130,9 @@ def _token(tokens, at):
     return F.substring(tokens, at * 4 + 1, F.lit(4))
 
 
-def _branched(large: DataFrame, spec: JoinSpec, *carried: str) -> DataFrame:
+def _branched(large: DataFrame, spec: JoinSpec, *carried: str, branches: float = 1.0) -> DataFrame:
     """The children of nodes: (doc, tokens, *carried, node); the path chooses the coordinates, the same ones for all documents of a node."""
-    # some more branches than a pair at the threshold needs to be expected in one node of a level
-    share = int(1000 * (1.1 * 100 / spec.percent - 1))
+    share = int(1000 * (branches * 100 / spec.percent - 1))
     more = (F.pmod(F.xxhash64("node", F.lit("more")), F.lit(1000)) < share).cast("int")
     branch = large.withColumn("turn", F.explode(F.sequence(F.lit(0), more)))
     place = F.pmod(F.xxhash64("node", "turn"), F.lit(spec.coordinates)).cast("int")
@@ -143,23 +143,26 @@ def deeper_leaves(nodes: DataFrame, spec: JoinSpec) -> tuple[DataFrame, DataFram
     """(leaf, doc, component) and (node, doc): what large nodes with several components come to.
 
     nodes: (node, doc, tokens, component). A node of one component has nothing left to link and
-    goes; small ones are leaves; the others branch on. The second frame has the documents of
-    nodes that are large even at the deepest level, or is None.
+    goes; small ones are leaves. Where at most a quarter of the documents is outside the node's
+    largest component, comparing these with all costs less than branching. The others branch on.
+    The second frame has the documents of nodes to compare as a whole, or is None.
     """
     done = rest = None
     for level in range(spec.depth, spec.deepest + 1):
-        sizes = nodes.groupBy("node").agg(F.count("*").alias("size"), F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("node", "size")
+        parts = nodes.groupBy("node", "component").agg(F.count("*").alias("docs"))
+        sizes = parts.groupBy("node").agg(F.sum("docs").alias("size"), F.max("docs").alias("main")).where("size > main")
         sized = checkpointed(nodes.join(sizes, "node"))
-        small = sized.where(F.col("size") <= spec.leaf).select(F.col("node").alias("leaf"), "doc", "component")
-        large = sized.where(F.col("size") > spec.leaf)
-        done = small if done is None else done.unionByName(small)
-        if large.isEmpty():
-            break
-        if level == spec.deepest:
-            rest = large.select("node", "doc").distinct()
+        small = F.col("size") <= spec.leaf
+        leaf = sized.where(small).select(F.col("node").alias("leaf"), "doc", "component")
+        done = leaf if done is None else done.unionByName(leaf)
+        whole = F.lit(True) if level == spec.deepest else 4 * (F.col("size") - F.col("main")) <= F.col("size")
+        own = sized.where(~small & whole).select("node", "doc").distinct()
+        rest = own if rest is None else rest.unionByName(own)
+        large = sized.where(~small & ~whole).select("node", "doc", "tokens", "component")
+        if level == spec.deepest or large.isEmpty():
             break
-        nodes = _branched(large, spec, "component")
-    return done, rest
+        nodes = _branched(large, spec, "component", branches=1.1)
+    return done, None if rest.isEmpty() else rest
 
 
 def leaves(classes: DataFrame, spec: JoinSpec, rows: int) -> tuple[DataFrame, DataFrame | None]:
@@ -463,10 +466,10 @@ def near_duplicates(docs: DataFrame, spec: JoinSpec = JoinSpec()) -> DataFrame:
     3. In leaves that still hold near enough documents of different components, those documents'
        full sets are compared exhaustively, leaving out only pairs that links already join.
        So no candidate is given up, and a leaf hands on fewer links than it has documents.
-    4. Nodes that stayed large and hold several components branch on (``deeper_leaves``); their
-       leaves are compared as in step 3. In nodes that are large even then, documents of
-       different components are compared by full sets, each block against every other
-       (``block_pairs``).
+    4. Nodes that stayed large and hold many components branch on (``deeper_leaves``); their
+       leaves are compared as in step 3. In nodes of few components, or that are large even
+       then, documents of different components are compared by full sets, each block against
+       every other (``block_pairs``).
 
     component_id is the smallest doc_id reachable by links; kept: it is the document itself.
 
