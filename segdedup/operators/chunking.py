@@ -214,9 +214,9 @@ def _numbered(rows: DataFrame, place) -> DataFrame:
 
 def line_chunks(files: DataFrame) -> DataFrame:
     """Each line of a payload is a chunk (with its line end); no Python."""
-    lines = files.select("stream_seq", "file_no", F.posexplode(F.split(F.col("payload").cast("string"), "\n", -1)).alias("at", "line"), "payload")
-    count = F.size(F.split(F.col("payload").cast("string"), "\n", -1))
-    whole = F.when(F.col("at") < count - 1, F.concat("line", F.lit("\n"))).otherwise(F.col("line"))
+    parts = files.select("stream_seq", "file_no", F.split(F.col("payload").cast("string"), "\n", -1).alias("parts"))
+    lines = parts.select("stream_seq", "file_no", F.size("parts").alias("n"), F.posexplode("parts").alias("at", "line"))
+    whole = F.when(F.col("at") < F.col("n") - 1, F.concat("line", F.lit("\n"))).otherwise(F.col("line"))
     rows = lines.withColumn("piece", F.encode(whole, "UTF-8")).where(F.octet_length("piece") > 0)
     rows = rows.select("stream_seq", "file_no", "at", F.octet_length("piece").cast("int").alias("len"), chunk_hash(F.col("piece")).alias("hash"))
     return _numbered(rows, Window.partitionBy("stream_seq").orderBy("file_no", "at"))

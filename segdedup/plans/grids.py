@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from segdedup.operators import baselines, chunking, cost_model, dedupe, metrics, segmentation
+from segdedup.operators import baselines, chunking, cost_model, dedupe, metrics, segmentation, store
 from segdedup.operators.champions import choose_champions_rounds
 from segdedup.operators.hooks import lookup_asof, segment_hooks
 from segdedup.plans import catalogue as c
@@ -103,7 +103,7 @@ def _df(frame):
     return frame.select("segment_mean", "bits", "df", "exact_df", F.round(F.col("df") / F.col("exact_df"), 6).alias("of_exact"))
 
 
-@query()
+@query(sql.grid("SELECT segment_mean, bits, df, exact_df, round(df / exact_df, 6) AS of_exact FROM res"))
 def exp_df_desktops(spark, d):
     return _df(_grid(spark, d, (16, 32, 64)))
 
@@ -113,7 +113,7 @@ def exp_df_server(spark, d):
     return _df(_grid(spark, d, (16, 32, 64), source=server_lines))
 
 
-@query()
+@query(sql.grid("SELECT segment_mean, bits, hooks_per_segment, df FROM res"))
 def exp_df_by_hooks(spark, d):
     """Dedup factor by hooks per segment: sizes and rates of one product lie close together."""
     return _grid(spark, d, (16, 32, 64)).select("segment_mean", "bits", "hooks_per_segment", "df")
@@ -134,18 +134,18 @@ def exp_ram_model(spark, d):
     return union([hooks_, *bloom])
 
 
-@query()
+@query(sql.grid("SELECT segment_mean, bits, n_loads, loads_per_segment FROM res"))
 def exp_loads_per_segment(spark, d):
     return _grid(spark, d, (16, 32, 64)).select("segment_mean", "bits", "n_loads", "loads_per_segment")
 
 
-@query()
+@query(sql.grid("SELECT segment_mean, bits, loads_per_mb, round(1 / (loads_per_mb * 0.02), 6) AS mb_s_bound FROM res"))
 def exp_loads_per_mb(spark, d):
     grid = _grid(spark, d, (16, 32, 64))
     return grid.select("segment_mean", "bits", "loads_per_mb", F.round(1 / (F.col("loads_per_mb") * cost_model.CHAMPION_SEEK_S), 6).alias("mb_s_bound"))
 
 
-@query()
+@query(sql.grid("SELECT cap, m, round(100 - dup_left_pct, 6) AS removed_pct FROM res", (32,), (2,), (1, 2, 4, 8, None), show=(1, 2, 5, 10)))
 def exp_ids_per_hook(spark, d):
     """Duplicates removed by manifest ids per hook and champions; cap 0: no cap."""
     grid = _grid(spark, d, bits=(2,), caps=(1, 2, 4, 8, None), show=(1, 2, 5, 10))
@@ -166,7 +166,7 @@ def exp_manifest_cache(spark, d):
     return union(rows)
 
 
-@query(c._mean_sql(64).replace("64 AS chunk_mean", "64 AS chunk_mean"))
+@query(c._mean_sql(64))
 def exp_chunk_size_64(spark, d):
     return baselines.exact_dedup(c.byte_chunks(spark, d)).select(F.lit(64).alias("chunk_mean"), "n_chunks", "n_unique", "exact_df")
 
@@ -255,3 +255,13 @@ def exp_finding_loss(spark, d):
     sampled = _grid(spark, d, show=(1, 2, 5, 10)).select("bits", "m", F.col("dup_left_pct").alias("sampled"))
     best = _locality(spark, d, c.lines, (32,)).select("m", F.col("dup_left_pct").alias("best"))
     return sampled.join(best, "m").select("bits", "m", F.round(F.col("sampled") - F.col("best"), 6).alias("loss_pct"))
+
+
+@query()
+def exp_factor_with_compression(spark, d):
+    """Dedup factor times the factor of compressing the chunks that are kept, some at a time."""
+    chunks = checkpointed(chunking.cdc_chunk(workload.natural(spark, d), CutSpec.from_mean(256), with_payload=True))
+    exact = baselines.exact_dedup(chunks).select("exact_df")
+    first = checkpointed(chunks.groupBy("hash").agg(F.min(F.struct("stream_seq", "chunk_no", "payload")).alias("c")).select("c.*"))
+    rows = [store.compression_factor(first, group=n).crossJoin(exact).select(F.lit(n).alias("chunks_at_once"), "exact_df", F.col("factor").alias("compression"), F.round(F.col("exact_df") * F.col("factor"), 6).alias("total")) for n in (1, 32)]
+    return union(rows)

@@ -5,6 +5,10 @@ The texts share leading blocks: the desktop workload, its lines as chunks, the s
 
 from __future__ import annotations
 
+import re
+
+from segdedup.spec import CutSpec
+
 DICE = "CAST('0x' || left(md5({}), 8) AS BIGINT)"
 
 #: files(stream_seq, machine, day, kind, file_no, payload) of two weeks of desktops.
@@ -154,6 +158,46 @@ def decided(body: str, *more: str, **knobs) -> str:
     return chosen(body, VERDICTS, *more, **knobs)
 
 
+def grid(body: str, means: tuple = (16, 32, 64), bits: tuple = (1, 2, 3, 4), caps: tuple = (1,), most: int = 10, show: tuple = (10,)) -> str:
+    """res(segment_mean, bits, cap, m, …): totals of every combination; cap 0: no cap.
+
+    The cells of the grid are numbered, and the number stands in the bits of seg_id above 50, so
+    that the rounds of all cells are those of one.
+    """
+    blocks, cells = [DESKTOPS, LINES], [(mean, b, c) for mean in means for b in bits for c in caps]
+    for mean in means:
+        spec = CutSpec.from_mean(mean)
+        blocks.append(re.sub(r"\b(marks|after|walk|sc)\b", rf"\1_{mean}", segments(spec.least, spec.most, spec.primary, spec.secondary)))
+    every = " UNION ALL ".join(f"SELECT {mean} AS mean, seg_id, h, len FROM sc_{mean}" for mean in means)
+    values = ", ".join(f"({i}, {mean}, {b}, {c or 0})" for i, (mean, b, c) in enumerate(cells))
+    asked = " UNION ALL ".join(
+        f"SELECT g.g, h.seg_id, h.hook, unnest(list(h.seg_id) OVER (PARTITION BY g.g, h.hook ORDER BY h.seg_id ROWS BETWEEN {c or 'UNBOUNDED'} PRECEDING AND 1 PRECEDING)) AS m FROM cells g JOIN hks h ON h.mean = g.mean AND h.lead >> (32 - g.bits) = 0 WHERE g.cap = {c or 0}"
+        for c in caps
+    )
+    shown = ", ".join(f"({m})" for m in show)
+    blocks.append(f""",
+cells(g, mean, bits, cap) AS (VALUES {values}),
+scg AS MATERIALIZED ({every}),
+hks AS MATERIALIZED (SELECT DISTINCT mean, seg_id, h AS hook, CAST('0x' || left(h, 8) AS BIGINT) AS lead FROM scg),
+cand AS MATERIALIZED (SELECT (g::BIGINT << 50) + seg_id AS seg_id, hook, m FROM ({asked}) WHERE m IS NOT NULL)""")
+    blocks.append(rounds(most))
+    blocks.append(f""",
+lst AS MATERIALIZED (SELECT mean, seg_id, h, min(len) AS len FROM scg GROUP BY ALL),
+chg AS MATERIALIZED (SELECT (seg_id >> 50)::INT AS g, seg_id & 1125899906842623 AS seg_id, rank, m FROM champ),
+rk AS MATERIALIZED (SELECT c.g, c.seg_id, l.h, min(c.rank) AS r FROM chg c JOIN cells ON cells.g = c.g JOIN lst l ON l.mean = cells.mean AND l.seg_id = c.m GROUP BY ALL),
+sums AS MATERIALIZED (SELECT cells.*, coalesce(rk.r, 99) AS r, count(*) AS n, sum(o.len)::BIGINT AS b
+  FROM cells JOIN lst o ON o.mean = cells.mean LEFT JOIN rk ON rk.g = cells.g AND rk.seg_id = o.seg_id AND rk.h = o.h GROUP BY ALL),
+kept AS (SELECT s.g, s.mean, s.bits, s.cap, t.m, sum(n) FILTER (r > t.m)::BIGINT AS kept_chunks, sum(b) FILTER (r > t.m)::BIGINT AS kept_bytes FROM sums s, (VALUES {shown}) t(m) GROUP BY ALL),
+totals AS (SELECT mean, count(DISTINCT seg_id) AS n_segments, count(DISTINCT h) AS n_unique, count(*) AS n_chunks, sum(len)::BIGINT AS bytes FROM scg GROUP BY mean),
+once AS (SELECT mean, sum(len)::BIGINT AS unique_bytes FROM (SELECT mean, h, min(len) AS len FROM scg GROUP BY ALL) GROUP BY mean),
+res AS (SELECT k.mean AS segment_mean, k.bits, k.cap, k.m, kept_chunks, kept_bytes, n_segments, n_unique,
+    (SELECT count(*) FROM chg c WHERE c.g = k.g AND c.rank <= k.m) AS n_loads, round(bytes / unique_bytes, 6) AS exact_df, round(bytes / kept_bytes, 6) AS df,
+    round(100.0 * (kept_chunks - n_unique) / (n_chunks - n_unique), 6) AS dup_left_pct, round((SELECT count(*) FROM chg c WHERE c.g = k.g AND c.rank <= k.m) / n_segments, 6) AS loads_per_segment,
+    round((SELECT count(*) FROM chg c WHERE c.g = k.g AND c.rank <= k.m) / (bytes / 1048576.0), 6) AS loads_per_mb, round(n_chunks / n_segments / power(2.0, k.bits), 6) AS hooks_per_segment
+  FROM kept k JOIN totals USING (mean) JOIN once USING (mean))""")
+    return query(body, *blocks)
+
+
 def byte_chunks(body: str, least: int = 29, most: int = 177, primary: int = 35, secondary: int = 17) -> str:
     """chunks(stream_seq, chunk_no, byte_off, len, cut) of each source's bytes, by fingerprints of 16 bytes."""
     # successors of 2, 4, ... 64 steps, a walk by 64, then the places between

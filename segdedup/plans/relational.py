@@ -10,6 +10,7 @@ from segdedup.plans import catalogue as c
 from segdedup.plans import oracles as sql
 from segdedup.plans.catalogue import hexed, query
 from segdedup.sources.tables import load
+from segdedup.streaming.ingest import shared_folder
 
 _P = "JOIN (SELECT DISTINCT stream_seq, machine, day, kind FROM files) p USING (stream_seq)"
 _DF = "count(*) AS n, round(sum(len) / greatest(sum(len) FILTER (verdict = 'new'), 1), 6) AS df"
@@ -232,3 +233,36 @@ def rel_predicates(spark, d):
 def rel_labels_report(spark, d):
     rows = load(spark, d, "labels").join(load(spark, d, "documents"), "doc_id")
     return rows.groupBy("quality", "lang").agg(F.count("*").alias("n"), F.round(F.avg(F.octet_length("text")), 6).alias("mean_octets"))
+
+
+@query("SELECT a.n_nationkey AS low, count(*) AS n FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND a.n_regionkey >= b.n_regionkey GROUP BY 1")
+def rel_theta(spark, d):
+    """A join on inequalities alone; one side has the 25 rows of nation."""
+    a, b = load(spark, d, "nation").select("n_nationkey", "n_regionkey"), load(spark, d, "nation").select(F.col("n_nationkey").alias("key"), F.col("n_regionkey").alias("region"))
+    return a.join(F.broadcast(b), (F.col("n_nationkey") < F.col("key")) & (F.col("n_regionkey") >= F.col("region"))).groupBy(F.col("n_nationkey").alias("low")).agg(F.count("*").alias("n"))
+
+
+_WEEKS = "WITH RECURSIVE fulls(day, week) AS (SELECT 0, 0 UNION ALL SELECT day + 7, week + 1 FROM fulls WHERE day + 7 <= 84) SELECT week, day FROM fulls"
+
+
+@query(_WEEKS)
+def rel_recursive(spark, d):
+    """The days of the weekly fulls of a quarter, by recursion."""
+    return spark.sql(_WEEKS)
+
+
+@query("SELECT f.name AS format, count(*) AS n, sum(o.o_orderkey)::BIGINT AS keys FROM orders o, (VALUES ('csv'), ('json'), ('orc'), ('parquet'), ('text')) f(name) GROUP BY f.name")
+def source_formats(spark, d):
+    """The orders written and read again in each file format."""
+    rows, out = load(spark, d, "orders").select("o_orderkey", "o_orderpriority"), None
+    for name in ("csv", "json", "orc", "parquet", "text"):
+        folder = shared_folder(spark, f"orders-{name}")
+        if name == "text":
+            rows.select(F.concat_ws("|", "o_orderkey", "o_orderpriority").alias("value")).write.text(folder)
+            back = spark.read.text(folder).select(F.split("value", "[|]")[0].cast("long").alias("o_orderkey"))
+        else:
+            rows.write.format(name).save(folder)
+            back = spark.read.format(name).schema(rows.schema).load(folder)
+        one = back.agg(F.lit(name).alias("format"), F.count("*").alias("n"), F.sum("o_orderkey").alias("keys"))
+        out = one if out is None else out.unionByName(one)
+    return out

@@ -32,18 +32,17 @@ _VERDICT_SQL = "SELECT seg_id, pos, h AS hash, len, verdict FROM dec"
 
 @query(sql.decided(_VERDICT_SQL))
 def stream_ingest(spark, d):
-    """Whole segments arriving in three micro-batches give the batch verdicts."""
+    """Whole segments arriving in three micro-batches, each for a new driver's object, give the batch verdicts."""
     rows = c.seg_chunks(spark, d)
     folder = s.shared_folder(spark, "arrivals")
     # one file per batch of whole segments, oldest first
-    keeper = s.Ingest(spark, s.shared_folder(spark, "ingest"), c.BITS, c.CAP, c.MOST)
+    store = s.shared_folder(spark, "ingest")
     bound = 20 * (1 << 32)
     for i, part in enumerate((F.col("seg_id") < bound, (F.col("seg_id") >= bound) & (F.col("seg_id") < 3 * bound), F.col("seg_id") >= 3 * bound)):
         rows.where(part).coalesce(1).write.mode("append").parquet(folder)
         arrivals = spark.readStream.schema(rows.schema).parquet(folder)
-        state = f"{keeper.folder}/progress"
-        arrivals.writeStream.foreachBatch(keeper.batch).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
-    return keeper.decisions().select("seg_id", "pos", hexed(), "len", "verdict")
+        done = s.ingest(arrivals, store, c.BITS, c.CAP, c.MOST)
+    return done.select("seg_id", "pos", hexed(), "len", "verdict")
 
 
 @query(sql.segmented("SELECT seg_id, m AS manifest_id, hook FROM cand", sql.hooked(2), sql.found(2)))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,7 +15,11 @@ from segdedup.sources.tables import checkpointed
 
 def shared_folder(spark: SparkSession, name: str) -> str:
     """A new folder that all executors see: under spark.checkpoint.dir where the session names one."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="segdedup-")
+    context = spark.sparkContext
+    base = context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir()
+    if base is None and not context.master.startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    base = base or tempfile.mkdtemp(prefix="segdedup-")
     return f"{base}/{name}-{uuid.uuid4().hex}"
 
 
@@ -32,21 +37,33 @@ class Ingest:
     A batch holds whole segments, with seg_ids above all stored ones. Its hooks are looked up
     in the stored index and among its own earlier segments: the frame is cut over the stored
     list followed by the batch. Each batch writes versions of index and manifests under its own
-    number and only then moves the pointer, so a batch that is repeated after a failure gives
-    the same result.
+    number, and last a commit of that number beside them. A batch looks at the newest commit
+    below its own number, whoever wrote it, so a repeated batch and a new driver on the same
+    folder go on where the last commit was.
     """
 
     def __init__(self, spark: SparkSession, folder: str, bits: int, cap: int, most: int):
         self.spark, self.folder, self.bits, self.cap, self.most = spark, folder, bits, cap, most
-        self.version: int | None = None
 
-    def index(self) -> DataFrame | None:
-        return None if self.version is None else self.spark.read.parquet(f"{self.folder}/index/{self.version}")
-
-    def candidates(self, own: DataFrame) -> DataFrame:
+    def commits(self) -> list[int]:
+        """The numbers of the batches that are wholly stored."""
+        try:
+            rows = self.spark.read.schema("number long").parquet(f"{self.folder}/commits/*")
+        except AnalysisException as missing:
+            if missing.getCondition() != "PATH_NOT_FOUND":
+                raise
+            return []
+        return sorted(r.number for r in rows.distinct().collect())
+
+    def index(self, number: int | None = None) -> DataFrame | None:
+        """The index as it stood before the batch of this number."""
+        done = [n for n in self.commits() if number is None or n < number]
+        return self.spark.read.parquet(f"{self.folder}/index/{done[-1]}") if done else None
+
+    def candidates(self, own: DataFrame, index: DataFrame | None) -> DataFrame:
         fresh = own.select("seg_id", "hook", F.lit(True).alias("fresh"))
         rows = fresh
-        if (index := self.index()) is not None:
+        if index is not None:
             stored = index.join(own.select("hook").distinct(), "hook", "left_semi").select(F.explode("manifests").alias("seg_id"), "hook", F.lit(False).alias("fresh"))
             rows = stored.unionByName(fresh)
         from pyspark.sql import Window
@@ -59,8 +76,8 @@ class Ingest:
         seg_chunks = checkpointed(seg_chunks)
         if seg_chunks.isEmpty():
             return
-        own = hooks.segment_hooks(seg_chunks, self.bits)
-        chosen = checkpointed(champions.choose_champions(self.candidates(own), self.most))
+        own, old = hooks.segment_hooks(seg_chunks, self.bits), self.index(number)
+        chosen = checkpointed(champions.choose_champions(self.candidates(own, old), self.most))
         lists = f"{self.folder}/manifests"
         seg_chunks.write.mode("overwrite").parquet(f"{lists}/batch={number}")
         wanted = chosen.select("manifest_id").distinct()
@@ -69,20 +86,18 @@ class Ingest:
         both = champion_lists.unionByName(seg_chunks).dropDuplicates(["seg_id", "pos"])
         marked = dedupe.mark_against(both, chosen).join(seg_chunks.select("seg_id").distinct(), "seg_id", "left_semi")
         marked.write.mode("overwrite").parquet(f"{self.folder}/decisions/batch={number}")
-        old = self.index()
         new = hooks.build_index(own, self.cap) if old is None else hooks.update_index(old, own, self.cap)
         new.write.mode("overwrite").parquet(f"{self.folder}/index/{number}")
-        self.version = number
+        self.spark.range(1).select(F.lit(number).cast("long").alias("number")).coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/commits/{number}")
 
     def decisions(self) -> DataFrame:
         return self.spark.read.parquet(f"{self.folder}/decisions").drop("batch")
 
 
-def ingest(arrivals: DataFrame, bits: int, cap: int, most: int) -> DataFrame:
-    """Verdicts of a stream of segment chunks, all that is there now."""
-    spark = arrivals.sparkSession
-    keeper = Ingest(spark, shared_folder(spark, "ingest"), bits, cap, most)
-    query = arrivals.writeStream.foreachBatch(keeper.batch).option("checkpointLocation", shared_folder(spark, "ingest-state")).trigger(availableNow=True).start()
+def ingest(arrivals: DataFrame, folder: str, bits: int, cap: int, most: int) -> DataFrame:
+    """Verdicts of a stream of segment chunks, all that is there now; the folder holds the store and the progress."""
+    keeper = Ingest(arrivals.sparkSession, folder, bits, cap, most)
+    query = arrivals.writeStream.foreachBatch(keeper.batch).option("checkpointLocation", f"{folder}/progress").trigger(availableNow=True).start()
     query.awaitTermination()
     return keeper.decisions()
 
