@@ -354,7 +354,7 @@ def gc_report(spark, d):
     return store.gc_report(packed(spark, d), store.retire(manifest(spark, d), list(range(20))))
 
 
-@query()
+@query(f"SELECT *, CASE WHEN live_bytes = 0 THEN 'drop' ELSE 'merge' END AS action FROM ({ORACLES['gc_report']}) WHERE use < 0.6")
 def compact_plan(spark, d):
     return store.compact_plan(store.gc_report(packed(spark, d), store.retire(manifest(spark, d), list(range(20)))), 0.6)
 
@@ -381,7 +381,7 @@ def restore_check(spark, d):
     return original.join(restored, "stream_seq", "full_outer").select("stream_seq", F.octet_length("original").cast("long").alias("n_bytes"), F.col("original").eqNullSafe(F.col("restored")).alias("same"))
 
 
-@query()
+@query(f"SELECT stream_seq::INT AS stream_seq, containers, bytes, round(containers / (bytes / 1048576.0), 6) AS containers_per_mb FROM (SELECT seg_id // 4294967296 AS stream_seq, count(DISTINCT container_id) AS containers, sum(len)::BIGINT AS bytes FROM ({ORACLES['manifest_rows']}) GROUP BY 1)")
 def restore_spread(spark, d):
     return store.restore_spread(manifest(spark, d))
 
@@ -522,7 +522,9 @@ def chunk_locality(spark, d):
     return metrics.chunk_locality(lines(spark, d))
 
 
-@query()
+@query(sql.decided("""SELECT round(kept / original, 6) AS chunks_written, round(n * 40 / original, 6) AS manifests_written, round(loaded / original, 6) AS manifests_loaded
+FROM (SELECT sum(len)::BIGINT AS original, sum(len) FILTER (verdict = 'new')::BIGINT AS kept, count(*) AS n FROM dec),
+(SELECT coalesce(sum(z.n), 0)::BIGINT * 40 AS loaded FROM champ c JOIN (SELECT seg_id AS m, count(*) AS n FROM sc GROUP BY seg_id) z ON z.m = c.m)"""))
 def io_budget(spark, d):
     return metrics.io_budget(decisions(spark, d), chosen(spark, d))
 

@@ -56,7 +56,7 @@ FROM (SELECT o.seg_id, o.h, min(x.rank) AS r FROM (SELECT DISTINCT seg_id, h FRO
   GROUP BY o.seg_id, o.h), (SELECT unnest(range(0, 4)) AS m) g GROUP BY g.m"""
 
 
-@query()
+@query(sql.nearest("SELECT * FROM near", MEANS))
 def exp_locality_desktops(spark, d):
     """Duplicates left by the near-best choice of M earlier segments, five segment sizes."""
     return _locality(spark, d, c.lines, MEANS)
@@ -92,7 +92,11 @@ def exp_rate_by_m(spark, d):
     return _grid(spark, d, bits=(1, 2, 3), most=3, show=(0, 1, 2, 3)).select("bits", "m", "kept_chunks", "kept_bytes", "n_loads")
 
 
-@query()
+_SAMPLED = sql.grid("SELECT bits, m, dup_left_pct FROM res", (32,), show=(0, 1, 2, 5, 10))
+_NEAR = sql.nearest("SELECT m, dup_left_pct FROM near")
+
+
+@query(f"SELECT '1/' || (1 << bits)::VARCHAR AS choice, m, dup_left_pct FROM ({_SAMPLED}) UNION ALL SELECT 'near-best', m, dup_left_pct FROM ({_NEAR}) WHERE m IN (0, 1, 2, 5, 10)")
 def exp_dup_left_by_m(spark, d):
     sampled = _grid(spark, d, show=(0, 1, 2, 5, 10)).select(F.concat(F.lit("1/"), F.pow(F.lit(2), F.col("bits")).cast("int").cast("string")).alias("choice"), "m", "dup_left_pct")
     best = _locality(spark, d, c.lines, (32,)).where(F.col("m").isin(0, 1, 2, 5, 10)).select(F.lit("near-best").alias("choice"), "m", "dup_left_pct")
@@ -119,7 +123,10 @@ def exp_df_by_hooks(spark, d):
     return _grid(spark, d, (16, 32, 64)).select("segment_mean", "bits", "hooks_per_segment", "df")
 
 
-@query()
+_METHOD = "SELECT '{}' AS method, bits, n_segments, df, dup_left_pct FROM res"
+
+
+@query(f"SELECT * FROM ({sql.grid(_METHOD.format('fixed'), (32,), (1, 2, 3), cut=sql.FIXED)}) UNION ALL SELECT * FROM ({sql.grid(_METHOD.format('variable'), (32,), (1, 2, 3))})")
 def exp_fixed_vs_variable(spark, d):
     fixed = kept(spark, ("fixed", d), lambda: segmentation.segment_fixed(c.lines(spark, d), 8192))
     rows = [experiments.run_grid(seg, [1, 2, 3], [1], 10, [10]).select(F.lit(method).alias("method"), "bits", "n_segments", "df", "dup_left_pct") for method, seg in (("fixed", fixed), ("variable", cut(spark, d, 32)))]
@@ -210,7 +217,10 @@ def exp_locality_degradation(spark, d):
     return union(rows)
 
 
-@query()
+_SCHEDULE = "SELECT '{}' AS schedule, df, exact_df, loads_per_segment FROM res"
+
+
+@query(f"SELECT * FROM ({sql.grid(_SCHEDULE.format('mixed'), (32,), (2,))}) UNION ALL SELECT * FROM ({sql.grid(_SCHEDULE.format('fulls'), (32,), (2,), desktops=sql.ONLY_FULLS)})")
 def exp_schedule_mix(spark, d):
     """Weekly fulls with daily incrementals, or only fulls, over the same weeks."""
     rows = []
@@ -221,7 +231,10 @@ def exp_schedule_mix(spark, d):
     return union(rows)
 
 
-@query()
+@query(sql.decided("""SELECT kind, round(sum(dup) / sum(n), 6) AS dup_share, round(coalesce(sum(loads), 0) / sum(segs), 6) AS loads_per_segment
+FROM (SELECT stream_seq, count(*) AS n, count(*) FILTER (verdict <> 'new') AS dup, count(DISTINCT seg_id) AS segs FROM dec GROUP BY stream_seq) a
+LEFT JOIN (SELECT seg_id // 4294967296 AS stream_seq, count(*) AS loads FROM champ GROUP BY 1) b USING (stream_seq)
+JOIN (SELECT DISTINCT stream_seq, kind FROM files) p USING (stream_seq) GROUP BY kind"""))
 def exp_kinds(spark, d):
     """Champions needed and duplicates of fulls and incrementals."""
     per = c.decisions(spark, d).groupBy("stream_seq").agg(F.count("*").alias("n"), F.sum((F.col("verdict") != "new").cast("long")).alias("dup"))
@@ -243,13 +256,13 @@ def exp_control(spark, d):
     return experiments.run(chunks, RunConfig(segments=CutSpec.from_mean(32), bits=1, max_champions=3)).stats.select("n_chunks", "n_unique", "df", "exact_df", "n_loads")
 
 
-@query()
+@query(sql.segmented("SELECT seg_id, (stream_seq // 4) * 1099511627776 + row_number() OVER (PARTITION BY stream_seq // 4 ORDER BY seg_no, stream_seq) - 1 AS store_no FROM (SELECT DISTINCT seg_id, stream_seq, seg_no FROM sc)"))
 def store_order_lanes(spark, d):
     """Segments of four interleaved streams in the order they are stored."""
     return workload.assign_store_order(segmentation.segments(c.seg_chunks(spark, d)), 4)
 
 
-@query()
+@query(f"SELECT s.bits, s.m, round(s.dup_left_pct - n.dup_left_pct, 6) AS loss_pct FROM ({_SAMPLED}) s JOIN ({_NEAR}) n USING (m) WHERE m > 0")
 def exp_finding_loss(spark, d):
     """Duplicates left by the sampled choice beyond the near-best one, at equal M."""
     sampled = _grid(spark, d, show=(1, 2, 5, 10)).select("bits", "m", F.col("dup_left_pct").alias("sampled"))

@@ -158,17 +158,62 @@ def decided(body: str, *more: str, **knobs) -> str:
     return chosen(body, VERDICTS, *more, **knobs)
 
 
-def grid(body: str, means: tuple = (16, 32, 64), bits: tuple = (1, 2, 3, 4), caps: tuple = (1,), most: int = 10, show: tuple = (10,)) -> str:
+def several(means: tuple, cut: str | None = None) -> str:
+    """scg(mean, seg_id, h, len) of several segment sizes; ``cut``: SQL of a frame sc to take instead."""
+    out, each = "", []
+    for mean in means:
+        spec = CutSpec.from_mean(mean)
+        out += re.sub(r"\b(marks|after|walk|sc)\b", rf"\1_{mean}", cut or segments(spec.least, spec.most, spec.primary, spec.secondary))
+        each.append(f"SELECT {mean} AS mean, seg_id, h, len FROM sc_{mean}")
+    return out + f""",
+scg AS MATERIALIZED ({" UNION ALL ".join(each)})"""
+
+
+#: sc of segments by a goal of 8192 bytes.
+FIXED = """,
+fx AS MATERIALIZED (SELECT stream_seq, chunk_no, len, byte_off, byte_off + len AS upto, count(*) OVER (PARTITION BY stream_seq) AS n FROM ch),
+nx AS MATERIALIZED (SELECT a.stream_seq, a.chunk_no AS s, coalesce((SELECT min(b.chunk_no) FROM fx b WHERE b.stream_seq = a.stream_seq AND b.chunk_no > a.chunk_no AND b.upto - a.byte_off > 8192), a.n) AS e FROM fx a),
+walk AS (SELECT stream_seq, s, e, CAST(0 AS BIGINT) AS seg_no FROM nx WHERE s = 0
+  UNION ALL SELECT x.stream_seq, x.s, x.e, w.seg_no + 1 FROM walk w JOIN nx x ON x.stream_seq = w.stream_seq AND x.s = w.e),
+sc AS MATERIALIZED (SELECT c.stream_seq * 4294967296 + w.seg_no AS seg_id, c.h, c.len FROM ch c JOIN walk w ON w.stream_seq = c.stream_seq AND c.chunk_no >= w.s AND c.chunk_no < w.e)"""
+
+#: The desktops with a full of every machine that is on, every day.
+ONLY_FULLS = DESKTOPS[: DESKTOPS.index("planned AS")] + f"""planned AS (
+  SELECT source, 0 AS day, 'full' AS kind FROM (SELECT DISTINCT source FROM docs)
+  UNION ALL SELECT source, day, 'full' FROM (SELECT DISTINCT source FROM docs) CROSS JOIN (SELECT unnest(range(1, 11)) AS day) WHERE {DICE.format("source || ':on:' || day")} % 10 < 9
+),
+""" + DESKTOPS[DESKTOPS.index("snapshots AS") :]
+
+
+def nearest(body: str, means: tuple = (32,), most: int = 10) -> str:
+    """near(segment_mean, m, kept, dup_left_pct): the near-best choice of 0 .. most earlier segments, by bytes."""
+    numbers = ", ".join(f"({i}, {mean})" for i, mean in enumerate(means))
+    weighted = rounds(most).replace("count(*) AS score", "sum(w)::BIGINT AS score").replace("ORDER BY count(*) DESC", "ORDER BY sum(w) DESC")
+    return query(
+        body, DESKTOPS, LINES, several(means),
+        f""",
+cells(g, mean) AS (VALUES {numbers}),
+ow AS MATERIALIZED (SELECT g, mean, seg_id, h AS hook, min(len) AS w FROM scg JOIN cells USING (mean) GROUP BY ALL),
+cand AS MATERIALIZED (SELECT (a.g::BIGINT << 50) + a.seg_id AS seg_id, a.hook, a.w, b.seg_id AS m FROM ow a JOIN ow b ON a.g = b.g AND a.hook = b.hook AND b.seg_id < a.seg_id)""",
+        weighted,
+        f""",
+rk AS MATERIALIZED (SELECT o.g, o.seg_id, o.hook, min(c.rank) AS r FROM champ c JOIN ow o ON o.g = c.seg_id >> 50 AND o.seg_id = c.seg_id & 1125899906842623
+  JOIN ow l ON l.g = o.g AND l.seg_id = c.m AND l.hook = o.hook GROUP BY ALL),
+left_ AS MATERIALIZED (SELECT o.mean, coalesce(rk.r, 99) AS r, count(*) AS n FROM ow o LEFT JOIN rk ON rk.g = o.g AND rk.seg_id = o.seg_id AND rk.hook = o.hook GROUP BY ALL),
+totals AS (SELECT mean, count(*) AS n_chunks, count(DISTINCT h) AS n_unique FROM scg GROUP BY mean),
+near AS (SELECT mean AS segment_mean, m::INT AS m, coalesce(sum(n) FILTER (r > m), 0)::BIGINT AS kept, round(100.0 * (coalesce(sum(n) FILTER (r > m), 0) - any_value(n_unique)) / (any_value(n_chunks) - any_value(n_unique)), 6) AS dup_left_pct
+  FROM left_ JOIN totals USING (mean), (SELECT unnest(range(0, {most + 1})) AS m) GROUP BY ALL)""",
+    )
+
+
+def grid(body: str, means: tuple = (16, 32, 64), bits: tuple = (1, 2, 3, 4), caps: tuple = (1,), most: int = 10, show: tuple = (10,), desktops: str = DESKTOPS, cut: str | None = None) -> str:
     """res(segment_mean, bits, cap, m, …): totals of every combination; cap 0: no cap.
 
     The cells of the grid are numbered, and the number stands in the bits of seg_id above 50, so
     that the rounds of all cells are those of one.
     """
-    blocks, cells = [DESKTOPS, LINES], [(mean, b, c) for mean in means for b in bits for c in caps]
-    for mean in means:
-        spec = CutSpec.from_mean(mean)
-        blocks.append(re.sub(r"\b(marks|after|walk|sc)\b", rf"\1_{mean}", segments(spec.least, spec.most, spec.primary, spec.secondary)))
-    every = " UNION ALL ".join(f"SELECT {mean} AS mean, seg_id, h, len FROM sc_{mean}" for mean in means)
+    blocks, cells = [desktops, LINES], [(mean, b, c) for mean in means for b in bits for c in caps]
+    blocks.append(several(means, cut))
     values = ", ".join(f"({i}, {mean}, {b}, {c or 0})" for i, (mean, b, c) in enumerate(cells))
     asked = " UNION ALL ".join(
         f"SELECT g.g, h.seg_id, h.hook, unnest(list(h.seg_id) OVER (PARTITION BY g.g, h.hook ORDER BY h.seg_id ROWS BETWEEN {c or 'UNBOUNDED'} PRECEDING AND 1 PRECEDING)) AS m FROM cells g JOIN hks h ON h.mean = g.mean AND h.lead >> (32 - g.bits) = 0 WHERE g.cap = {c or 0}"
@@ -177,7 +222,6 @@ def grid(body: str, means: tuple = (16, 32, 64), bits: tuple = (1, 2, 3, 4), cap
     shown = ", ".join(f"({m})" for m in show)
     blocks.append(f""",
 cells(g, mean, bits, cap) AS (VALUES {values}),
-scg AS MATERIALIZED ({every}),
 hks AS MATERIALIZED (SELECT DISTINCT mean, seg_id, h AS hook, CAST('0x' || left(h, 8) AS BIGINT) AS lead FROM scg),
 cand AS MATERIALIZED (SELECT (g::BIGINT << 50) + seg_id AS seg_id, hook, m FROM ({asked}) WHERE m IS NOT NULL)""")
     blocks.append(rounds(most))
