@@ -54,17 +54,35 @@ def hook_key(hash_: Column, bits: int, key_bytes: int | None) -> Column:
     return hash_ if key_bytes is None else F.substring(hash_, 1 + -(-bits // 8), key_bytes)
 
 
+def _reduced(x: np.ndarray) -> np.ndarray:
+    """x modulo PRIME, for 0 <= x < 2 ** 62: the prime is 2 ** 31 - 1, so high bits add to low ones."""
+    x = (x & PRIME) + (x >> 31)
+    x = (x & PRIME) + (x >> 31)
+    x[x >= PRIME] -= PRIME
+    return x
+
+
+#: Bytes that are fingerprinted at once, so that the passes over them stay in cache.
+_STEP = 1 << 15
+
+
 def window_fp(data: np.ndarray, before: np.ndarray | None = None) -> np.ndarray:
-    """Fingerprint of the 16 bytes that end at each byte; ``before`` are the bytes ahead of the data."""
-    head = np.zeros(WINDOW - 1, np.int64)
+    """Fingerprint of the 16 bytes that end at each byte; ``before`` are the bytes ahead of the data.
+
+    Windows of 2, 4, 8 and 16 bytes come from two of half the length each.
+    """
+    head = np.zeros(WINDOW - 1, np.uint8)
     if before is not None and len(before):
         kept = before[-(WINDOW - 1) :]
         head[len(head) - len(kept) :] = kept
-    padded = np.concatenate([head, data.astype(np.int64)])
-    n, total = len(data), np.zeros(len(data), np.int64)
-    for k, weight in enumerate(_WEIGHTS):
-        total += padded[WINDOW - 1 - k : WINDOW - 1 - k + n] * weight
-    return total % PRIME
+    padded, out = np.concatenate([head, data]), np.empty(len(data), np.int64)
+    for at in range(0, len(data), _STEP):
+        x = padded[at : at + _STEP + WINDOW - 1].astype(np.int64)
+        for half in (1, 2, 4, 8):
+            x = x[half:] + x[:-half] * _WEIGHTS[half]
+            x = x if half == 1 else _reduced(x)
+        out[at : at + _STEP] = x
+    return out
 
 
 def overlap(a: Column, b: Column) -> Column:

@@ -56,7 +56,7 @@ class Cutter:
 
 def landmarks(data: np.ndarray, before: np.ndarray, at: int, spec: CutSpec) -> tuple[np.ndarray, np.ndarray]:
     """Cut positions after the landmark bytes of a piece of a stream that starts at ``at``."""
-    fp = window_fp(data, before)
+    fp = window_fp(data, before).astype(np.uint32)
     found = np.flatnonzero(fp % spec.primary == spec.primary - 1) + at + 1
     second = np.zeros(0, np.int64) if spec.secondary is None else np.flatnonzero(fp % spec.secondary == spec.secondary - 1) + at + 1
     return found, second
