@@ -35,8 +35,8 @@ class JoinSpec:
     expected in one node of each level. Down to ``depth`` all nodes branch; there those still
     larger meet in blocks of ``leaf``, drawn anew in each tree, which joins groups of copies.
     From there only nodes of many components branch on, a tenth more often, down to ``deepest``
-    (``deeper_leaves``); the others, and what is larger even then, are compared as a whole
-    (``links_in_large``).
+    (``deeper_leaves``), which costs less on dense data and loses links; the others, and what is
+    larger even then, are compared as a whole (``links_in_large``): by default all of them.
     ``slack``: standard deviations that the share of equal tokens may fall below the threshold
     before a pair is not confirmed.
     """
@@ -47,7 +47,7 @@ class JoinSpec:
     trees: int = 10
     leaf: int = 256
     depth: int = 4
-    deepest: int = 8
+    deepest: int = 4
     slack: float = 4.3
     seed: int = 7
 
@@ -148,18 +148,19 @@ def deeper_leaves(nodes: DataFrame, spec: JoinSpec) -> tuple[DataFrame, DataFram
     The second frame has the documents of nodes to compare as a whole, or is None.
     """
     done = rest = None
-    for level in range(spec.depth, spec.deepest + 1):
+    last = max(spec.depth, spec.deepest)
+    for level in range(spec.depth, last + 1):
         parts = nodes.groupBy("node", "component").agg(F.count("*").alias("docs"))
         sizes = parts.groupBy("node").agg(F.sum("docs").alias("size"), F.max("docs").alias("main")).where("size > main")
         sized = checkpointed(nodes.join(sizes, "node"))
         small = F.col("size") <= spec.leaf
         leaf = sized.where(small).select(F.col("node").alias("leaf"), "doc", "component")
         done = leaf if done is None else done.unionByName(leaf)
-        whole = F.lit(True) if level == spec.deepest else 4 * (F.col("size") - F.col("main")) <= F.col("size")
+        whole = F.lit(True) if level == last else 4 * (F.col("size") - F.col("main")) <= F.col("size")
         own = sized.where(~small & whole).select("node", "doc").distinct()
         rest = own if rest is None else rest.unionByName(own)
         large = sized.where(~small & ~whole).select("node", "doc", "tokens", "component")
-        if level == spec.deepest or large.isEmpty():
+        if level == last or large.isEmpty():
             break
         nodes = _branched(large, spec, "component", branches=1.1)
     return done, None if rest.isEmpty() else rest
