@@ -9,8 +9,10 @@ from segdedup.llm.common import checkpointed
 
 #: A line on so many distinct sites is boilerplate.
 SITES = 10
-#: Shorter lines (in words) are never judged: they repeat by chance.
-LEAST_WORDS = 4
+#: Shorter lines (in code points, without outer blanks) are never judged: they repeat by chance.
+LEAST_CHARS = 8
+#: Outer blanks.
+BLANKS = " \t\r"
 #: Estimates within this part of the threshold are replaced by exact counts.
 BAND = 0.2
 #: Registers of a line's sketch: 2 ** this, a standard error of about 3 %.
@@ -23,8 +25,8 @@ MOST_LITERALS = 10_000
 
 def line_key(line: Column) -> Column:
     """Null for a line that is not judged, else a hash of it without outer blanks."""
-    bare = F.trim(line)
-    return F.when(F.substring_index(bare, " ", LEAST_WORDS - 1) != bare, F.xxhash64(bare))
+    bare = F.trim(line, F.lit(BLANKS))
+    return F.when(F.length(bare) >= LEAST_CHARS, F.xxhash64(bare))
 
 
 def _lines(docs: DataFrame, text: str) -> Column:
@@ -60,6 +62,8 @@ def without_shared_lines(docs: DataFrame, text: str = "text", site: str = "sourc
     set in the plan and no text is shuffled; beyond that each document's own keys are joined
     with them, and documents with their list of removed keys.
 
+    Lines of at least ``LEAST_CHARS`` code points between outer blanks are judged, in any script.
+
     Defined results: null text stays null with 0 lines; an empty text has one empty line; a
     text all of whose lines go becomes empty; repeated rows are treated alike.
     """

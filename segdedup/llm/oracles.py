@@ -77,16 +77,17 @@ FROM w JOIN best ON best.d = w.doc_id LEFT JOIN sizes ON sizes.doc_id = w.doc_id
 """
 
 LINES = """
-WITH l AS MATERIALIZED (
+WITH cut AS (
   SELECT doc_id, coalesce(source, '') AS site, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents
 ),
+l AS MATERIALIZED (SELECT *, trim(line, ' ' || chr(9) || chr(13)) AS bare FROM cut),
 shared AS (
-  SELECT trim(line, ' ') AS k FROM l WHERE length(trim(line, ' ')) - length(replace(trim(line, ' '), ' ', '')) >= 3
+  SELECT bare AS k FROM l WHERE length(bare) >= 8
   GROUP BY 1 HAVING count(DISTINCT site) >= 10
 ),
 kept AS (
   SELECT l.doc_id, count(*) AS n_lines, count(s.k) AS n_lines_removed, coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (s.k IS NULL), '') AS clean
-  FROM l LEFT JOIN shared s ON s.k = trim(l.line, ' ') GROUP BY l.doc_id
+  FROM l LEFT JOIN shared s ON s.k = l.bare GROUP BY l.doc_id
 )
 SELECT d.doc_id, CASE WHEN n_lines_removed > 0 THEN clean ELSE d.text END AS text, coalesce(n_lines, 0) AS n_lines, coalesce(n_lines_removed, 0) AS n_lines_removed
 FROM documents d LEFT JOIN kept ON kept.doc_id = d.doc_id

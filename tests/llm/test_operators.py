@@ -480,17 +480,19 @@ def test_components(spark):
 
 @pytest.mark.parametrize("literals", [10_000, 0])
 def test_shared_lines(spark, literals):
-    rows = [(i, f"own line number {i} here\nshared line over many sites\n  short one  \nfew sites have this line" if i % 3 else f"own {i}\n shared line over many sites ", "en", f"s{i % 12}", 1) for i in range(48)]
+    rows = [(i, f"own line number {i} here\nshared line over many sites\nfew sites have this line" if i % 3 else f"own {i}\n shared line over many sites ", "en", f"s{i % 12}", 1) for i in range(48)]
+    rows = [(i, t + "\n  Yes, so  \n\tAll rights reserved.\r\n版权所有不得转载", *more) for i, t, *more in rows]
     rows += [(100, None, "en", "s1", 1), (101, "", "en", None, 1), (102, "shared line over many sites", "en", "s2", 1)]
     df = spark.createDataFrame(rows, DOC)
     got = {r.doc_id: r for r in line_dedup.without_shared_lines(df, sites=10, most_literals=literals).collect()}
     spread = {}
     for _, t, _, s, _ in rows:
         for line in (t or "").split("\n"):
-            spread.setdefault(line.strip(" "), set()).add(s)
-    bad = {line for line, s in spread.items() if len(s) >= 10 and len(line.split(" ")) >= 4}
+            spread.setdefault(line.strip(" \t\r"), set()).add(s)
+    bad = {line for line, s in spread.items() if len(s) >= 10 and len(line) >= 8}
+    assert bad == {"shared line over many sites", "All rights reserved.", "版权所有不得转载"}
     for i, t, *_ in rows:
-        kept = None if t is None else [x for x in t.split("\n") if x.strip(" ") not in bad]
+        kept = None if t is None else [x for x in t.split("\n") if x.strip(" \t\r") not in bad]
         assert got[i].text == (None if t is None else "\n".join(kept))
         assert got[i].n_lines_removed == (0 if t is None else len(t.split("\n")) - len(kept))
     assert got[102].text == "" and got[100].n_lines == 0

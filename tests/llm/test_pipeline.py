@@ -30,10 +30,10 @@ def test_stages(spark, tiny):
     source = {r.doc_id: r.source for r in docs.collect()}
     for d, t in good.items():
         for line in t.split("\n"):
-            spread.setdefault(line.strip(" "), set()).add(source[d])
-    bad = {line for line, s in spread.items() if len(s) >= line_dedup.SITES and len(line.split(" ")) >= line_dedup.LEAST_WORDS}
+            spread.setdefault(line.strip(" \t\r"), set()).add(source[d])
+    bad = {line for line, s in spread.items() if len(s) >= line_dedup.SITES and len(line) >= line_dedup.LEAST_CHARS}
     assert bad
-    assert clean == {d: "\n".join(x for x in t.split("\n") if x.strip(" ") not in bad) for d, t in good.items()}
+    assert clean == {d: "\n".join(x for x in t.split("\n") if x.strip(" \t\r") not in bad) for d, t in good.items()}
     assert {r.doc_id: r.n_chars for r in steps[2].collect()} == {d: len(t) for d, t in clean.items()}
 
     found = brute.components(sorted(clean.items()), 5, 80)
