@@ -14,19 +14,26 @@ def mark_self(seg_chunks: DataFrame) -> DataFrame:
     return seg_chunks.withColumn("again", F.row_number().over(place) > 1)
 
 
-def champion_hashes(seg_chunks: DataFrame, champions: DataFrame) -> DataFrame:
-    """(seg_id, hash, rank, manifest_id, loaded): for hashes of a segment that a champion lists, the first such champion."""
+def listed_hashes(seg_chunks: DataFrame, champions: DataFrame) -> DataFrame:
+    """(seg_id, hash, rank, manifest_id, loaded): all that a segment's champions list, each hash with the first of them.
+
+    Chunks move once, by manifest. A list that holds a hash twice needs no distinct before, the
+    smallest of equal rows is the same; so the join reads its exchanges directly, and one of a
+    champion that very many segments chose can be split.
+    """
     loaded = champions if "loaded" in champions.columns else champions.withColumn("loaded", F.lit(True))
-    lists = seg_chunks.select(F.col("seg_id").alias("manifest_id"), "hash").distinct()
-    own = seg_chunks.select("seg_id", "hash").distinct()
+    lists = seg_chunks.select(F.col("seg_id").alias("manifest_id"), "hash")
     listed = loaded.select("seg_id", "rank", "manifest_id", "loaded").join(lists, "manifest_id")
     first = listed.groupBy("seg_id", "hash").agg(F.min(F.struct("rank", ~F.col("loaded"), "manifest_id", "loaded")).alias("m"))
-    return own.join(first, ["seg_id", "hash"]).select("seg_id", "hash", F.col("m.rank").alias("rank"), F.col("m.manifest_id").alias("manifest_id"), F.col("m.loaded").alias("loaded"))
+    return first.select("seg_id", "hash", F.col("m.rank").alias("rank"), F.col("m.manifest_id").alias("manifest_id"), F.col("m.loaded").alias("loaded"))
 
 
 def mark_against(seg_chunks: DataFrame, champions: DataFrame) -> DataFrame:
-    """Every chunk with its verdict: self, champion, cache or new, and the manifest that lists it."""
-    found = champion_hashes(seg_chunks, champions)
+    """Every chunk with its verdict: self, champion, cache or new, and the manifest that lists it.
+
+    The test within the segment and the join share one exchange by segment and hash.
+    """
+    found = listed_hashes(seg_chunks, champions)
     joined = mark_self(seg_chunks).join(found, ["seg_id", "hash"], "left")
     verdict = F.when(F.col("again"), "self").when(F.col("loaded"), "champion").when(~F.col("loaded"), "cache").otherwise("new")
     return joined.select("seg_id", "stream_seq", "seg_no", "pos", "chunk_no", "hash", "len", verdict.alias("verdict"), F.when(~F.col("again"), F.col("rank")).alias("rank"), F.when(~F.col("again"), F.col("manifest_id")).alias("via_manifest"))

@@ -19,9 +19,10 @@ def _replay(spark, df, name, files=3, by="seg_id"):
     return spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(folder)
 
 
-def _events(spark, d):
-    """The events as a stream of one file: all in one batch, so nothing comes late."""
+def _events(spark, d, end=False):
+    """The events as a stream of one file: all in one batch, so nothing comes late; with a row that ends all windows."""
     rows = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    rows = s.with_end(rows, "1 day") if end else rows
     folder = s.shared_folder(spark, "events")
     rows.coalesce(1).write.parquet(folder)
     return spark.readStream.schema(rows.schema).parquet(folder)
@@ -57,22 +58,30 @@ def stream_exact_dedup(spark, d):
     return s.run_to_end(s.exact_stream_dedup(rows, "60 days"), name="exact").select("hash")
 
 
-@query()
+_TUMBLING = "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n, sum(octet_length(encode(props)))::BIGINT AS bytes FROM events GROUP BY 1"
+_SLIDING = """SELECT strftime(time_bucket(INTERVAL 15 minutes, ts) - k * INTERVAL 15 minutes, '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n, sum(octet_length(encode(props)))::BIGINT AS bytes
+FROM events, range(4) AS steps(k) GROUP BY 1"""
+_SESSION = """WITH e AS (SELECT user_id, ts, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) > INTERVAL 30 minutes AS apart FROM events),
+n AS (SELECT user_id, ts, count(*) FILTER (apart) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM e)
+SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f') AS start, count(*) AS n FROM n GROUP BY user_id, session"""
+
+
+@query(_TUMBLING)
 def stream_tumbling(spark, d):
-    return s.run_to_end(s.windowed(_events(spark, d), "1 hour"), name="tumbling")
+    return s.run_to_end(s.windowed(_events(spark, d, end=True), "1 hour"), name="tumbling")
 
 
-@query()
+@query(_SLIDING)
 def stream_sliding(spark, d):
-    return s.run_to_end(s.windowed(_events(spark, d), "1 hour", "15 minutes"), name="sliding")
+    return s.run_to_end(s.windowed(_events(spark, d, end=True), "1 hour", "15 minutes"), name="sliding")
 
 
-@query()
+@query(_SESSION)
 def stream_session(spark, d):
-    return s.run_to_end(s.sessions(_events(spark, d), "30 minutes"), name="session")
+    return s.run_to_end(s.sessions(_events(spark, d, end=True), "30 minutes"), name="session")
 
 
-@query("SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n, sum(octet_length(encode(props)))::BIGINT AS bytes FROM events GROUP BY 1")
+@query(_TUMBLING)
 def batch_tumbling(spark, d):
     return s.windowed(load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), "1 hour")
 
@@ -84,11 +93,12 @@ SELECT coalesce(t < (SELECT max(top) FROM m WHERE m.b < e.b) - 864000000000, fal
 
 @query(_LATE)
 def stream_late(spark, d):
-    """Every third event a batch; those over ten days behind the watermark go to a side output."""
+    """Every third event a batch; each for a new driver's object; those over ten days behind the watermark go to a side output."""
     rows = load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     part = F.col("event_id") % 3
-    folder, splitter = s.shared_folder(spark, "late-in"), s.LateSplitter(s.shared_folder(spark, "late-out"), 864_000_000_000)
+    folder, out = s.shared_folder(spark, "late-in"), s.shared_folder(spark, "late-out")
     for b in range(3):
+        splitter = s.LateSplitter(out, 864_000_000_000)
         rows.where(part == b).coalesce(1).write.mode("append").parquet(folder)
         stream = spark.readStream.schema(rows.schema).parquet(folder)
         stream.writeStream.foreachBatch(splitter.batch).option("checkpointLocation", f"{splitter.folder}-progress").trigger(availableNow=True).start().awaitTermination()

@@ -31,6 +31,16 @@ def run_to_end(stream: DataFrame, mode: str = "append", name: str = "sink") -> D
     return spark.read.schema(stream.schema).parquet(out)
 
 
+def stored_rows(spark: SparkSession, folder: str, schema: str) -> list:
+    """The rows of all folders in a folder that may not be there yet; a row per batch, so few."""
+    try:
+        return spark.read.schema(schema).parquet(f"{folder}/*").collect()
+    except AnalysisException as missing:
+        if missing.getCondition() != "PATH_NOT_FOUND":
+            raise
+        return []
+
+
 class Ingest:
     """Inline ingest by micro-batch: choose champions in the stored index, compare, store, update.
 
@@ -47,13 +57,7 @@ class Ingest:
 
     def commits(self) -> list[int]:
         """The numbers of the batches that are wholly stored."""
-        try:
-            rows = self.spark.read.schema("number long").parquet(f"{self.folder}/commits/*")
-        except AnalysisException as missing:
-            if missing.getCondition() != "PATH_NOT_FOUND":
-                raise
-            return []
-        return sorted(r.number for r in rows.distinct().collect())
+        return sorted({r.number for r in stored_rows(self.spark, f"{self.folder}/commits", "number long")})
 
     def index(self, number: int | None = None) -> DataFrame | None:
         """The index as it stood before the batch of this number."""
@@ -102,6 +106,17 @@ def ingest(arrivals: DataFrame, folder: str, bits: int, cap: int, most: int) ->
     return keeper.decisions()
 
 
+def with_end(events: DataFrame, after: str) -> DataFrame:
+    """The events and one row that is null but for its event time, ``after`` the last one's.
+
+    As the last row of a bounded stream it takes the watermark past all windows of the events,
+    which so are given out; its own window never is. An empty table gets a row without a time.
+    """
+    rest = [F.lit(None).cast(f.dataType).alias(f.name) for f in events.schema if f.name != "ts"]
+    end = events.agg((F.max("ts") + F.expr(f"INTERVAL {after}")).alias("ts")).select("ts", *rest)
+    return events.unionByName(end)
+
+
 def windowed(events: DataFrame, width: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Bytes and events per tumbling or sliding window of event time."""
     window = F.window("ts", width, slide) if slide else F.window("ts", width)
@@ -147,20 +162,22 @@ class LateSplitter:
     """Rows behind the watermark go to a side output instead of being lost.
 
     The watermark is the largest event time of earlier batches less the delay, as the engine's
-    own; each batch is written under its number, so a repeated batch overwrites itself.
+    own. Each batch is written under its number, and then its largest event time beside it, so a
+    repeated batch overwrites itself and a new driver on the same folder goes on with the mark.
     """
 
     def __init__(self, folder: str, delay_us: int):
-        self.folder, self.delay, self.mark = folder, delay_us, None
+        self.folder, self.delay = folder, delay_us
 
     def batch(self, rows: DataFrame, number: int) -> None:
+        spark, marks = rows.sparkSession, f"{self.folder}-marks"
+        before = [r.top for r in stored_rows(spark, marks, "number long, top long") if r.number < number and r.top is not None]
         at = F.unix_micros("ts")
-        late = F.lit(False) if self.mark is None else at < F.lit(self.mark - self.delay)
+        late = at < F.lit(max(before) - self.delay) if before else F.lit(False)
         marked = rows.withColumn("late", F.coalesce(late, F.lit(False)))
         marked.write.mode("overwrite").partitionBy("late").parquet(f"{self.folder}/batch={number}")
-        top = rows.agg(F.max(at)).first()[0]
-        if top is not None:
-            self.mark = top if self.mark is None else max(self.mark, top)
+        top = rows.agg(F.lit(number).cast("long").alias("number"), F.max(at).alias("top"))
+        top.write.mode("overwrite").parquet(f"{marks}/{number}")
 
     def rows(self, spark: SparkSession) -> DataFrame:
         return spark.read.option("basePath", self.folder).parquet(f"{self.folder}/batch=*")
