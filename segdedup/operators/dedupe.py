@@ -63,9 +63,16 @@ def resolve_locations(decisions: DataFrame, rounds: int = 64) -> DataFrame:
     raise RuntimeError("locations did not settle")
 
 
-def wire_cost(decisions: DataFrame, digest: int = 20) -> DataFrame:
-    """Bytes of the client protocol: hashes up, one answer bit per chunk down, new chunks up."""
+def wire_cost(decisions: DataFrame, digest: int = 20, packed: DataFrame | None = None) -> DataFrame:
+    """Bytes of the client protocol: hashes up, one answer bit per chunk down, new chunks up.
+
+    packed: (stream_seq, chunk_no, packed_len) of a client that compresses what it sends; a chunk
+    goes up as it is where that is shorter. Without it all do.
+    """
     total = summarise(decisions)
+    if packed is not None:
+        sent = decisions.where("verdict = 'new'").join(packed, ["stream_seq", "chunk_no"], "left")
+        total = total.drop("kept_bytes").crossJoin(sent.agg(F.coalesce(F.sum(F.least("len", "packed_len")), F.lit(0)).alias("kept_bytes")))
     hashes, answer = F.col("n_chunks") * digest, F.ceil(F.col("n_chunks") / 8)
     wire = hashes + answer + F.col("kept_bytes")
     return total.select(F.col("original_bytes").alias("raw"), hashes.alias("hashes_up"), answer.alias("answer_down"), F.col("kept_bytes").alias("chunks_up"), wire.alias("wire"), F.round(1 - wire / F.col("original_bytes"), 6).alias("saving"))

@@ -122,6 +122,17 @@ def simulate_lru(champions: DataFrame, size: int) -> DataFrame:
     return fold(rows.select(F.col("lane").cast("long").alias("lane"), "seg_id", "rank", "manifest_id"), "lane", ("seg_id", "rank"), run, "lane long, n_asked long, n_hits long, n_loads long")
 
 
+def packed_lengths(chunks: DataFrame, level: int = 6) -> DataFrame:
+    """(stream_seq, chunk_no, packed_len) of (stream_seq, chunk_no, payload): each chunk compressed by itself, nothing moves."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sizes = [len(zlib.compress(p.as_py() or b"", level)) for p in batch.column("payload")]
+            yield pa.RecordBatch.from_arrays([batch.column("stream_seq"), batch.column("chunk_no"), pa.array(sizes, pa.int32())], names=["stream_seq", "chunk_no", "packed_len"])
+
+    return chunks.select("stream_seq", "chunk_no", "payload").mapInArrow(run, "stream_seq int, chunk_no long, packed_len int")
+
+
 def compression_factor(chunks: DataFrame, level: int = 6, group: int = 1) -> DataFrame:
     """Bytes before and after local compression of chunks, ``group`` consecutive ones at a time."""
 

@@ -249,6 +249,14 @@ def exp_wire_cost(spark, d):
     return dedupe.wire_cost(c.decisions(spark, d))
 
 
+@query()
+def exp_wire_cost_packed(spark, d):
+    """Bytes of a client that sends chunks as they are, and of one that compresses each by itself."""
+    chunks = checkpointed(chunking.cdc_chunk(workload.natural(spark, d), CutSpec.from_mean(256), with_payload=True))
+    verdicts = experiments.run(chunks.drop("payload"), RunConfig(segments=c.SPEC, bits=c.BITS, max_champions=c.MOST)).decisions
+    return union([dedupe.wire_cost(verdicts, packed=p).withColumn("packed", F.lit(p is not None)) for p in (None, store.packed_lengths(chunks))])
+
+
 @query()
 def exp_control(spark, d):
     """Vectors as bytes: nothing to remove, so factors are about one."""

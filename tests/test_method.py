@@ -1,4 +1,5 @@
 import random
+import zlib
 
 import pytest
 
@@ -115,6 +116,16 @@ def test_containers(spark):
     assert got == [(0, 0), (0, 6), (1, 0), (2, 0), (2, 4)]
 
 
+def test_wire_cost_of_a_client_that_compresses(spark):
+    payloads = [b"a" * 400, b"xy", b"b" * 400]
+    chunks = spark.createDataFrame([(0, i, bytearray(p)) for i, p in enumerate(payloads)], "stream_seq int, chunk_no long, payload binary")
+    schema = "seg_id long, stream_seq int, chunk_no long, len int, verdict string"
+    verdicts = spark.createDataFrame([(0, 0, i, len(p), v) for i, (p, v) in enumerate(zip(payloads, ("new", "new", "self")))], schema)
+    plain, packed = dedupe.wire_cost(verdicts).first(), dedupe.wire_cost(verdicts, packed=store.packed_lengths(chunks)).first()
+    assert (plain.chunks_up, plain.wire) == (402, 402 + 60 + 1)
+    assert packed.chunks_up == len(zlib.compress(payloads[0], 6)) + 2 and packed.wire == packed.chunks_up + 61
+
+
 def test_lru(spark):
     df = spark.createDataFrame([(i, 1, m) for i, m in enumerate((1, 2, 1, 3, 2))], "seg_id long, rank int, manifest_id long")
     assert tuple(store.simulate_lru(df, 2).first())[1:] == (5, 1, 4)
