@@ -40,10 +40,11 @@ def pack_containers(new_chunks: DataFrame, capacity: int) -> DataFrame:
     return fold(plain, "stream_seq", ("chunk_no",), run, "stream_seq int, chunk_no long, seg_id long, hash binary, len int, container_id long, off long")
 
 
-def manifest_rows(decisions: DataFrame, homes: DataFrame, packed: DataFrame) -> DataFrame:
-    """(seg_id, pos, hash, len, container_id, off): where each chunk of a segment is stored."""
+def manifest_rows(decisions: DataFrame, homes: DataFrame | None, packed: DataFrame) -> DataFrame:
+    """(seg_id, pos, hash, len, container_id, off): where each chunk of a segment is stored; homes None: ``decisions`` has them."""
     place = packed.select(F.col("seg_id").alias("home"), "hash", "container_id", "off")
-    return decisions.select("seg_id", "pos", "hash", "len").join(homes, ["seg_id", "hash"]).join(place, ["home", "hash"]).select("seg_id", "pos", "hash", "len", "container_id", "off")
+    rows = decisions.select("seg_id", "pos", "hash", "len", "home") if homes is None else decisions.select("seg_id", "pos", "hash", "len").join(homes, ["seg_id", "hash"])
+    return rows.join(place, ["home", "hash"]).select("seg_id", "pos", "hash", "len", "container_id", "off")
 
 
 def manifests(rows: DataFrame) -> DataFrame:
