@@ -10,9 +10,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from segdedup.functions.hashing import leading
-from segdedup.operators.champions import choose_champions
 from segdedup.operators.folds import fold
-from segdedup.operators.hooks import lookup_asof
+from segdedup.operators.near_best import near_best, shared_chunks
 
 STREAM_STRIDE = 1 << 40
 
@@ -47,14 +46,9 @@ def file_dedup(docs: DataFrame) -> DataFrame:
 def oracle_greedy(seg_chunks: DataFrame, most: int, gain: str = "bytes") -> DataFrame:
     """Champions by largest further dedup over all chunks, with full knowledge of every earlier segment.
 
-    Hashes that only one segment has are dropped first. Postings of a hash grow with the square
-    of its segments: this is a bound to compare with, for samples of machines, not for a store.
+    No pair of segments is made for a hash of many segments, see ``near_best``.
     """
-    own = seg_chunks.groupBy("seg_id", F.col("hash").alias("hook")).agg(F.min("len").cast("long").alias("weight"))
-    shared = own.groupBy("hook").agg(F.count("*").alias("n")).where("n > 1").select("hook")
-    found = lookup_asof(own.select("seg_id", "hook").join(shared, "hook", "left_semi"), None)
-    weighed = found.join(own, ["seg_id", "hook"]).select("seg_id", "manifest_id", "hook", F.col("weight") if gain == "bytes" else F.lit(1).cast("long").alias("weight"))
-    return choose_champions(weighed, most, weight="weight")
+    return near_best(shared_chunks(seg_chunks, gain).persist(), most).select("seg_id", "rank", "manifest_id", "score")
 
 
 # ----------------------------------------------------------------- Bloom filter
