@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import hashlib
 import zlib
+from bisect import bisect_right
 from collections import OrderedDict
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -40,11 +43,11 @@ def pack_containers(new_chunks: DataFrame, capacity: int) -> DataFrame:
     return fold(plain, "stream_seq", ("chunk_no",), run, "stream_seq int, chunk_no long, seg_id long, hash binary, len int, container_id long, off long")
 
 
-def manifest_rows(decisions: DataFrame, homes: DataFrame | None, packed: DataFrame) -> DataFrame:
-    """(seg_id, pos, hash, len, container_id, off): where each chunk of a segment is stored; homes None: ``decisions`` has them."""
+def manifest_rows(decisions: DataFrame, homes: DataFrame | None, packed: DataFrame, *more: str) -> DataFrame:
+    """(seg_id, pos, hash, len, container_id, off, more columns): where each chunk of a segment is stored; homes None: ``decisions`` has them."""
     place = packed.select(F.col("seg_id").alias("home"), "hash", "container_id", "off")
-    rows = decisions.select("seg_id", "pos", "hash", "len", "home") if homes is None else decisions.select("seg_id", "pos", "hash", "len").join(homes, ["seg_id", "hash"])
-    return rows.join(place, ["home", "hash"]).select("seg_id", "pos", "hash", "len", "container_id", "off")
+    rows = decisions.select("seg_id", "pos", "hash", "len", "home", *more) if homes is None else decisions.select("seg_id", "pos", "hash", "len", *more).join(homes, ["seg_id", "hash"])
+    return rows.join(place, ["home", "hash"]).select("seg_id", "pos", "hash", "len", "container_id", "off", *more)
 
 
 def manifests(rows: DataFrame) -> DataFrame:
@@ -67,6 +70,177 @@ def restore(rows: DataFrame, containers: DataFrame) -> DataFrame:
     return pieces.groupBy("seg_id").agg(F.aggregate(ordered, F.lit(b""), lambda a, x: F.concat(a, x["piece"])).alias("data"))
 
 
+#: In place of a file_no that is null, and of the file of bytes that no file of their stream accounts for.
+NO_FILE, EXTRA = -(1 << 63), -(1 << 63) + 1
+RECIPES = "file_no long, stream_seq int, at long, container_id long, off long, len long, fresh boolean"
+
+
+def file_key() -> F.Column:
+    return F.coalesce(F.col("file_no"), F.lit(NO_FILE)).cast("long").alias("file_no")
+
+
+def file_recipes(rows: DataFrame, files: DataFrame) -> DataFrame:
+    """(file_no, stream_seq, at, container_id, off, len, fresh): the files of each stream as runs of stored bytes, from their places ``at``.
+
+    rows: ``manifest_rows`` with stream_seq and verdict; files: (stream_seq, file_no, n_bytes). A
+    stream's chunks in order are its files in order; a chunk may reach over a file's end. What the
+    stream's own new chunks stored is fresh. Memory holds a batch and the places of a stream's files.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        stream = None
+        for key, part in runs(batches, "stream_seq"):
+            if key != stream:
+                stream, done, names, sizes, starts = int(key), 0, [], [], None
+            n = int(np.searchsorted(part.column("kind").to_numpy(), 1))
+            seg, size, container, off, fresh = (part.column(c).to_numpy(zero_copy_only=False) for c in ("seg_id", "len", "container_id", "off", "fresh"))
+            names.append(seg[:n])
+            sizes.append(size[:n])
+            if n == part.num_rows:
+                continue
+            if starts is None:
+                files_, lengths = np.concatenate(names), np.concatenate(sizes)
+                starts = np.cumsum(lengths) - lengths
+                if not len(starts):
+                    files_, starts = np.array([EXTRA]), np.array([0])
+            size, container, off, fresh = size[n:], container[n:], off[n:], fresh[n:]
+            begin = done + np.cumsum(size) - size
+            done = int(begin[-1] + size[-1])
+            cuts = np.union1d(begin, starts[(starts > begin[0]) & (starts < done)])
+            c, f = np.searchsorted(begin, cuts, "right") - 1, np.searchsorted(starts, cuts, "right") - 1
+            n_bytes = np.append(cuts[1:], done) - cuts
+            container, off, fresh = container[c], off[c] + cuts - begin[c], fresh[c]
+            first = np.flatnonzero(np.append(True, (f[1:] != f[:-1]) | (container[1:] != container[:-1]) | (fresh[1:] != fresh[:-1]) | (off[1:] != off[:-1] + n_bytes[:-1])))
+            out = (files_[f[first]], np.full(len(first), stream, np.int32), (cuts - starts[f])[first], container[first], off[first], np.add.reduceat(n_bytes, first), fresh[first])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], names=[x.split()[0] for x in RECIPES.split(", ")])
+
+    zero, no = F.lit(0).cast("long"), F.lit(False)
+    sizes = files.select("stream_seq", F.lit(0).alias("kind"), F.col("file_no").alias("seg_id"), F.lit(0).alias("pos"), F.col("n_bytes").alias("len"), zero.alias("container_id"), zero.alias("off"), no.alias("fresh"))
+    chunks = rows.select("stream_seq", F.lit(1).alias("kind"), "seg_id", "pos", F.col("len").cast("long").alias("len"), "container_id", "off", (F.col("verdict") == "new").alias("fresh"))
+    return fold(sizes.unionByName(chunks), "stream_seq", ("kind", "seg_id", "pos"), run, RECIPES)
+
+
+def stores(recipes: DataFrame) -> DataFrame:
+    """(file_no, stores): what of a file, in all its streams, was new to the store, and where it lies there."""
+    return recipes.where("fresh").groupBy("file_no").agg(F.collect_list(F.struct("stream_seq", "at", "container_id", "off", "len")).alias("stores"))
+
+
+PARTS = "container_id long, off long, len long, data binary"
+
+
+def stored_parts(files: DataFrame) -> DataFrame:
+    """(container_id, off, len, data): compressed parts of containers, from files (payload, stores) beside ``stores``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for payload, parts in zip(batch.column("payload").to_pylist(), batch.column("stores").to_pylist()):
+                rows += [(x["container_id"], x["off"], x["len"], _packed(payload[x["at"] : x["at"] + x["len"]])) for x in parts]
+            yield _rows(rows, PARTS)
+
+    return files.select("payload", "stores").mapInArrow(run, PARTS)
+
+
+RESTORED = "stream_seq int, file_no long, n_bytes long, digest binary"
+
+
+def restore_files(recipes: DataFrame, parts: DataFrame) -> DataFrame:
+    """(stream_seq, file_no, n_bytes, digest): each file put together from containers, by length and SHA-256.
+
+    recipes: ``file_recipes``; parts: ``stored_parts``. A container is put together from its parts and
+    gives each file_no the bytes that its files of all streams need, once; they meet the recipes by file_no.
+    """
+    wants = "file_no long, kind int, first long, second long, container_id long, off long, len long, data binary"
+
+    def serve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        container = want = None
+        out: list[tuple] = []
+
+        def close() -> None:
+            if want is None:
+                return
+            name, start, end = want
+            if end > len(data):
+                raise ValueError("a container lacks bytes that a manifest names")
+            out.append((name, 0, int(container), start, None, None, end - start, _packed(bytes(data[start:end]))))
+
+        for key, part in runs(batches, "container_id"):
+            if key != container:
+                close()
+                container, want, data = key, None, bytearray()
+            for kind, name, off, n, piece in zip(*(part.column(c).to_pylist() for c in ("kind", "file_no", "off", "len", "data"))):
+                if kind == 0:
+                    if off != len(data):
+                        raise ValueError("the parts of a container leave a gap or overlap")
+                    data += _unpacked(piece, n)
+                elif want is not None and want[0] == name and off <= want[2]:
+                    want = (name, want[1], max(want[2], off + n))
+                else:
+                    close()
+                    want = (name, off, off + n)
+            if len(out) > 1000:
+                yield _rows(out, wants)
+                out = []
+        close()
+        if out:
+            yield _rows(out, wants)
+
+    def restore_(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        file = stream = None
+        out: list[tuple] = []
+
+        def close() -> None:
+            if stream is not None:
+                out.append((stream, int(file), n_bytes, digest.digest()))
+
+        for key, part in runs(batches, "file_no"):
+            if file is None or key != file:
+                close()
+                file, stream, held = key, None, {}
+            for kind, first, second, container, off, n, piece in zip(*(part.column(c).to_pylist() for c in ("kind", "first", "second", "container_id", "off", "len", "data"))):
+                if kind == 0:
+                    offs, blobs = held.setdefault(first, ([], []))
+                    offs.append(second)
+                    blobs.append(_unpacked(piece, n))
+                    continue
+                if first != stream:
+                    close()
+                    stream, n_bytes, digest = first, 0, hashlib.sha256()
+                if second != n_bytes:
+                    raise ValueError("a file's recipe leaves a gap or overlaps")
+                offs, blobs = held[container]
+                i = bisect_right(offs, off) - 1
+                piece = blobs[i][off - offs[i] : off - offs[i] + n]
+                digest.update(piece)
+                n_bytes += len(piece)
+            if len(out) > 1000:
+                yield _rows(out, RESTORED)
+                out = []
+        close()
+        if out:
+            yield _rows(out, RESTORED)
+
+    zero, nothing = F.lit(0).cast("long"), F.lit(None).cast("binary").alias("data")
+    asked = recipes.select("container_id", F.lit(1).alias("kind"), "file_no", "off", "len").distinct().withColumn("data", nothing)
+    served = fold(parts.select("container_id", F.lit(0).alias("kind"), zero.alias("file_no"), "off", "len", "data").unionByName(asked), "container_id", ("kind", "file_no", "off"), serve, wants)
+    lists = recipes.select("file_no", F.lit(1).alias("kind"), F.col("stream_seq").cast("long").alias("first"), F.col("at").alias("second"), "container_id", "off", "len", nothing)
+    return fold(served.unionByName(lists), "file_no", ("kind", "first", "second"), restore_, RESTORED)
+
+
+def _packed(data: bytes) -> bytes:
+    return pa.compress(data, "zstd", asbytes=True)
+
+
+def _unpacked(data: bytes, size: int) -> bytes:
+    return pa.decompress(data, size, "zstd", asbytes=True)
+
+
+def _rows(rows: list[tuple], schema: str) -> pa.RecordBatch:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
+    fields = [x.split() for x in schema.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(list(zip(*rows)) or [()] * len(fields), fields)], names=[n for n, _ in fields])
+
+
 def restore_spread(rows: DataFrame) -> DataFrame:
     """Distinct containers that restoring a stream touches per MB."""
     stream = F.floor(F.col("seg_id") / STRIDE).cast("int").alias("stream_seq")
