@@ -6,7 +6,7 @@ import hashlib
 import zlib
 from bisect import bisect_right
 from collections import OrderedDict
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -144,11 +144,12 @@ def stored_parts(files: DataFrame) -> DataFrame:
 RESTORED = "stream_seq int, file_no long, n_bytes long, digest binary"
 
 
-def restore_files(recipes: DataFrame, parts: DataFrame) -> DataFrame:
+def restore_files(recipes: DataFrame, parts: DataFrame, keep: Callable[[DataFrame], DataFrame] = lambda df: df) -> DataFrame:
     """(stream_seq, file_no, n_bytes, digest): each file put together from containers, by length and SHA-256.
 
     recipes: ``file_recipes``; parts: ``stored_parts``. A container is put together from its parts and
     gives each file_no the bytes that its files of all streams need, once; they meet the recipes by file_no.
+    keep: may store those bytes first, so that the parts need not lie on disk beside them twice.
     """
     wants = "file_no long, kind int, first long, second long, container_id long, off long, len long, data binary"
 
@@ -224,7 +225,7 @@ def restore_files(recipes: DataFrame, parts: DataFrame) -> DataFrame:
     asked = recipes.select("container_id", F.lit(1).alias("kind"), "file_no", "off", "len").distinct().withColumn("data", nothing)
     served = fold(parts.select("container_id", F.lit(0).alias("kind"), zero.alias("file_no"), "off", "len", "data").unionByName(asked), "container_id", ("kind", "file_no", "off"), serve, wants)
     lists = recipes.select("file_no", F.lit(1).alias("kind"), F.col("stream_seq").cast("long").alias("first"), F.col("at").alias("second"), "container_id", "off", "len", nothing)
-    return fold(served.unionByName(lists), "file_no", ("kind", "first", "second"), restore_, RESTORED)
+    return fold(keep(served).unionByName(lists), "file_no", ("kind", "first", "second"), restore_, RESTORED)
 
 
 def _packed(data: bytes) -> bytes:
