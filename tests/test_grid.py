@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from segdedup.functions.hashing import leading_zeros
 from segdedup.operators import champions, dedupe, hooks
 from segdedup.plans import experiments
+from segdedup.sources import workload
 
 
 def digest(x):
@@ -90,3 +91,9 @@ def test_no_list_of_champions_goes_with_each_chunk(spark, shared_lines, monkeypa
     dedupe.tally(shared_lines, chosen, 1, 10).collect()
     assert dealt == [chosen.count()]
     chosen.unpersist()
+
+
+def test_rows_of_the_server_move_before_they_are_dealt_to_days(spark, tiny):
+    plan = workload.server(spark, tiny)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1
+    assert plan.index("Generate explode") < plan.index("Exchange hashpartitioning")
